@@ -4,8 +4,11 @@ from __future__ import annotations
 
 from .byte_bpe import op8_byte_bpe
 from .exact_dedup import OP2_SQL, op2_exact_dedup
+from .language_id import op9_language_id
+from .license_scan import op3_license_scan
 from .packing import op6_packing
+from .quality import op5_quality
 from .simhash import op7_simhash
 
-QUERIES = {f.__name__: f for f in (op2_exact_dedup, op6_packing, op7_simhash, op8_byte_bpe)}
+QUERIES = {f.__name__: f for f in (op2_exact_dedup, op3_license_scan, op5_quality, op6_packing, op7_simhash, op8_byte_bpe, op9_language_id)}
 ORACLE_SQL = {"op2_exact_dedup": OP2_SQL}

@@ -25,19 +25,17 @@ MAX_BITS = 2
 
 def fingerprint(text: str, width: int = 3) -> int:
     """Of the text's word shingles, repeats included; no words: zero."""
-    import re
-
     import xxhash
 
-    words = re.findall(r"[^\x20\x09-\x0D]+", text.translate(TO_LOWER))
+    words = text.translate(TO_LOWER).encode("utf-8", "surrogatepass").split()  # on bytes: at space and \x09-\x0D only
     if not words:
         return 0
     if len(words) < width:
-        grams = [" ".join(words)]
+        grams = [b" ".join(words)]
     else:
-        grams = map(" ".join, zip(*[words[i:] for i in range(width)]))
+        grams = map(b" ".join, zip(*[words[i:] for i in range(width)], strict=False))
     digest = xxhash.xxh64_digest
-    raw = b"".join([digest(g.encode("utf-8", "surrogatepass"), 42) for g in grams])
+    raw = b"".join([digest(g, 42) for g in grams])
     rows = np.frombuffer(raw, np.uint8).reshape(-1, 8)
     sums = np.zeros(64, np.int64)
     for at in range(0, len(rows), 1 << 16):
