@@ -34,16 +34,18 @@ def counter_ecc(g: Graph, kind: str = "fm", registers: int = 4, quantile: float
         names, join = ["c0"], {"c0": F.hll_union_agg("c0")}
         count = F.hll_sketch_estimate("c0").cast("double")
     state = cut(state)
-    seen = state.select("id", count.alias("n"), F.lit(0).alias("level"))
+    # What shows a change: the words themselves, or a sketch's estimate.
+    mark = F.concat_ws(",", *[F.col(c).cast("string") for c in names]) if kind == "fm" else count.cast("string")
+    seen = state.select("id", count.alias("n"), mark.alias("mark"), F.lit(0).alias("level"))
     history, level = [seen], 0
     last = seen
     while level < max_level:
         sent = g.arcs.join(state, F.col("dst") == F.col("id")).select(F.col("src").alias("id"), *names)
         state = cut(state.select("id", *names).union(sent).groupBy("id").agg(*[join[c].alias(c) for c in names]))
         level += 1
-        now = state.select("id", count.alias("n"), F.lit(level).alias("level"))
-        before = last.select(F.col("id").alias("_id"), F.col("n").alias("_n"))
-        moved = cut(now.join(before, F.col("id") == F.col("_id")).where("n <> _n").select("id", "n", "level"))
+        now = state.select("id", count.alias("n"), mark.alias("mark"), F.lit(level).alias("level"))
+        before = last.select(F.col("id").alias("_id"), F.col("mark").alias("_mark"))
+        moved = cut(now.join(before, F.col("id") == F.col("_id")).where("mark <> _mark").select("id", "n", "mark", "level"))
         if moved.isEmpty():
             break
         history.append(moved)
