@@ -7,11 +7,12 @@ from collections import deque
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.graph import Graph, components
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def bit_or_words(x: pd.Series) -> int:
     out = 0
     for v in x.dropna().astype("int64"):
@@ -19,7 +20,7 @@ def bit_or_words(x: pd.Series) -> int:
     return out
 
 
-@F.udtf(returnType="bit int")
+@F.udtf(returnType=T.StructType([T.StructField("bit", T.IntegerType())]))
 class UnpackMask:
     """The numbers of a mask's set bits."""
 
@@ -29,7 +30,7 @@ class UnpackMask:
                 yield (b,)
 
 
-@F.udtf(returnType="src string, dst string")
+@F.udtf(returnType=T.StructType([T.StructField("src", T.StringType()), T.StructField("dst", T.StringType())]))
 class SynthEdges:
     """Edges of a path, star or cycle of n nodes."""
 
