@@ -20,18 +20,22 @@ def register(name: str, run, oracle: str | None = None) -> None:
         ORACLE_SQL[name] = oracle
 
 
-N = F.count(F.lit(1))
+def N():
+    """How many rows."""
+    return F.count(F.lit(1))
+
+
 _E = f"WITH RECURSIVE {sql.exact('sp_q1')}"
 
 # Joins
 register(
     "join_semi_anti",
-    lambda spark, d: table(spark, d, "part").join(table(spark, d, "lineitem").where("l_quantity >= 49"), F.col("p_partkey") == F.col("l_partkey"), "left_semi").groupBy("p_brand").agg(N.alias("n")),
+    lambda spark, d: table(spark, d, "part").join(table(spark, d, "lineitem").where("l_quantity >= 49"), F.col("p_partkey") == F.col("l_partkey"), "left_semi").groupBy("p_brand").agg(N().alias("n")),
     "SELECT p_brand, count(*) AS n FROM part WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity >= 49) GROUP BY p_brand",
 )
 register(
     "join_full_outer",
-    lambda spark, d: table(spark, d, "labels").select(F.col("doc_id").alias("a"), "quality").join(table(spark, d, "documents").where("lang = 'fr'").select(F.col("doc_id").alias("b"), "lang"), F.col("a") == F.col("b"), "full").groupBy("quality", "lang").agg(N.alias("n")),
+    lambda spark, d: table(spark, d, "labels").select(F.col("doc_id").alias("a"), "quality").join(table(spark, d, "documents").where("lang = 'fr'").select(F.col("doc_id").alias("b"), "lang"), F.col("a") == F.col("b"), "full").groupBy("quality", "lang").agg(N().alias("n")),
     "SELECT quality, lang, count(*) AS n FROM labels FULL JOIN (SELECT doc_id AS b, lang FROM documents WHERE lang = 'fr') ON doc_id = b GROUP BY ALL",
 )
 
@@ -58,19 +62,19 @@ def _asof(spark, d):
 register("join_asof", _asof, "SELECT event_id, last_buy FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_buy FROM events) WHERE event_type = 'error'")
 register(
     "join_range_balls",
-    lambda spark, d: truth_of(spark, d, "sp_q1").join(F.broadcast(spark.createDataFrame([(0, 5, "low"), (6, 7, "mid"), (8, 99, "high")], "lo int, hi int, band string")), F.col("e").between(F.col("lo"), F.col("hi"))).groupBy("band").agg(N.alias("n")),
+    lambda spark, d: truth_of(spark, d, "sp_q1").join(F.broadcast(spark.createDataFrame([(0, 5, "low"), (6, 7, "mid"), (8, 99, "high")], "lo int, hi int, band string")), F.col("e").between(F.col("lo"), F.col("hi"))).groupBy("band").agg(N().alias("n")),
     f"{_E} SELECT band, count(*) AS n FROM ecc JOIN (VALUES (0, 5, 'low'), (6, 7, 'mid'), (8, 99, 'high')) b(lo, hi, band) ON e BETWEEN lo AND hi GROUP BY band",
 )
 # Aggregates
 register(
     "agg_rollup_nations",
-    lambda spark, d: table(spark, d, "customer").join(F.broadcast(table(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).rollup("n_regionkey", "n_nationkey").agg(N.alias("n"), F.round(F.sum("c_acctbal"), 2).alias("bal")),
+    lambda spark, d: table(spark, d, "customer").join(F.broadcast(table(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).rollup("n_regionkey", "n_nationkey").agg(N().alias("n"), F.round(F.sum("c_acctbal"), 2).alias("bal")),
     "SELECT n_regionkey, n_nationkey, count(*) AS n, round(sum(c_acctbal), 2) AS bal FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ROLLUP (n_regionkey, n_nationkey)",
 )
-register("agg_cube_segments", lambda spark, d: table(spark, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N.alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
+register("agg_cube_segments", lambda spark, d: table(spark, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N().alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
 register(
     "agg_pivot_events",
-    lambda spark, d: table(spark, d, "events").groupBy(F.date_trunc("day", "ts").alias("day")).pivot("event_type", ["click", "error", "purchase"]).agg(N).na.fill(0),
+    lambda spark, d: table(spark, d, "events").groupBy(F.date_trunc("day", "ts").alias("day")).pivot("event_type", ["click", "error", "purchase"]).agg(N()).na.fill(0),
     "SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'error') AS error, count(*) FILTER (event_type = 'purchase') AS purchase FROM events GROUP BY 1",
 )
 register(
@@ -102,7 +106,7 @@ register(
 )
 register(
     "win_moving_hours",
-    lambda spark, d: table(spark, d, "events").groupBy(F.date_trunc("hour", "ts").alias("h")).agg(N.alias("n")).select("h", F.sum("n").over(Window.orderBy(F.unix_seconds("h")).rangeBetween(-7200, 0)).alias("n3")),
+    lambda spark, d: table(spark, d, "events").groupBy(F.date_trunc("hour", "ts").alias("h")).agg(N().alias("n")).select("h", F.sum("n").over(Window.orderBy(F.unix_seconds("h")).rangeBetween(-7200, 0)).alias("n3")),
     "SELECT h, sum(n) OVER (ORDER BY h RANGE BETWEEN INTERVAL 2 HOUR PRECEDING AND CURRENT ROW)::BIGINT AS n3 FROM (SELECT date_trunc('hour', ts)::TIMESTAMP AS h, count(*) AS n FROM events GROUP BY 1)",
 )
 register(
@@ -123,15 +127,15 @@ register(
     """SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, len(regexp_extract_all(html, 'href="([^"]+)"', 1))::INT AS links, md5(url) AS digest FROM pages""",
 )
 register("str_names", lambda spark, d: table(spark, d, "nation").select("n_nationkey", F.lower(F.substring("n_name", 1, 3)).alias("short"), F.levenshtein("n_name", F.lit("INDIA")).alias("lev")), "SELECT n_nationkey, lower(substr(n_name, 1, 3)) AS short, levenshtein(n_name, 'INDIA')::INT AS lev FROM nation")
-register("date_parts", lambda spark, d: table(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(N.alias("n"), F.max(F.datediff("o_orderdate", F.lit("1995-01-01").cast("date"))).alias("days")), "SELECT year(o_orderdate)::INT AS y, quarter(o_orderdate)::INT AS q, count(*) AS n, max(date_diff('day', DATE '1995-01-01', o_orderdate::DATE))::INT AS days FROM orders GROUP BY 1, 2")
-register("math_buckets", lambda spark, d: table(spark, d, "orders").where("o_totalprice > 0").groupBy(F.floor(F.log(2.0, F.col("o_totalprice"))).cast("long").alias("b")).agg(N.alias("n")), "SELECT floor(ln(o_totalprice) / ln(2))::BIGINT AS b, count(*) AS n FROM orders WHERE o_totalprice > 0 GROUP BY 1")
+register("date_parts", lambda spark, d: table(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(N().alias("n"), F.max(F.datediff("o_orderdate", F.lit("1995-01-01").cast("date"))).alias("days")), "SELECT year(o_orderdate)::INT AS y, quarter(o_orderdate)::INT AS q, count(*) AS n, max(date_diff('day', DATE '1995-01-01', o_orderdate::DATE))::INT AS days FROM orders GROUP BY 1, 2")
+register("math_buckets", lambda spark, d: table(spark, d, "orders").where("o_totalprice > 0").groupBy(F.floor(F.log(2.0, F.col("o_totalprice"))).cast("long").alias("b")).agg(N().alias("n")), "SELECT floor(ln(o_totalprice) / ln(2))::BIGINT AS b, count(*) AS n FROM orders WHERE o_totalprice > 0 GROUP BY 1")
 # Arrays, maps, JSON
 register(
     "array_ops",
     lambda spark, d: table(spark, d, "lineitem").groupBy("l_orderkey").agg(F.array_sort(F.collect_set("l_partkey")).alias("p")).select("l_orderkey", F.size("p").alias("n"), F.array_join(F.slice("p", 1, 3), ",").alias("head"), F.aggregate("p", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")),
     "SELECT l_orderkey, len(p)::INT AS n, array_to_string(p[1:3], ',') AS head, list_sum(p)::BIGINT AS total FROM (SELECT l_orderkey, list_sort(list(DISTINCT l_partkey)) AS p FROM lineitem GROUP BY 1)",
 )
-register("json_props", lambda spark, d: table(spark, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(N.alias("n")), "SELECT json_extract_string(props, '$.k')::INT AS k, count(*) AS n FROM events GROUP BY 1")
+register("json_props", lambda spark, d: table(spark, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(N().alias("n")), "SELECT json_extract_string(props, '$.k')::INT AS k, count(*) AS n FROM events GROUP BY 1")
 # UDFs and UDTFs
 register("udf_bit_or_words", lambda spark, d: table(spark, d, "lineitem").select("l_suppkey", (F.col("l_partkey") % 8).alias("w")).groupBy("l_suppkey").agg(udx.bit_or_words(F.col("w")).alias("m")), "SELECT l_suppkey, bit_or(l_partkey % 8) AS m FROM lineitem GROUP BY 1")
 register("udtf_unpack_mask", lambda spark, d: udx.unpack_masks(spark, "SELECT id, CAST(id * 37 AS BIGINT) AS mask FROM range(50)"), "SELECT r.id, b::INT AS bit FROM range(50) r(id), range(62) s(b) WHERE ((r.id * 37) >> b::INT) & 1 = 1")
