@@ -103,7 +103,10 @@ def marginals(scores: np.ndarray, transitions: np.ndarray, counts: np.ndarray) -
     product = np.repeat(np.eye(k)[None], len(owner), axis=0)
     for t in range(steps):
         on = np.flatnonzero(seg_n > t)
-        m = (product[on] @ move) * emit[seg_at[on] + t][:, None, :]
+        m = product[on] @ move
+        if t == 0:
+            m[rank[on] == 0] = np.eye(k)  # nothing comes before the first word
+        m = m * emit[seg_at[on] + t][:, None, :]
         product[on] = m / m.sum(axis=(1, 2), keepdims=True)
     # Chain the segments of each sequence: vectors before (forward) and after (backward) every segment.
     fore, back = np.ones((len(owner), k)), np.ones((len(owner), k))
@@ -116,13 +119,15 @@ def marginals(scores: np.ndarray, transitions: np.ndarray, counts: np.ndarray) -
         v = np.einsum("sij,sj->si", product[on + 1], back[on + 1])
         back[on] = v / v.sum(axis=1, keepdims=True)
     alpha, beta = np.empty((n, k)), np.empty((n, k))
-    v = fore
+    v = fore.copy()
     for t in range(steps):
         on = np.flatnonzero(seg_n > t)
-        a = (v[on] @ move) * emit[seg_at[on] + t]
+        a = v[on] @ move
+        if t == 0:
+            a[rank[on] == 0] = 1
+        a *= emit[seg_at[on] + t]
         a /= a.sum(axis=1, keepdims=True)
         alpha[seg_at[on] + t] = a
-        v = v.copy() if t == 0 else v
         v[on] = a
     v = back.copy()
     for t in range(steps - 1, -1, -1):

@@ -35,7 +35,7 @@ def texts():
     out = [None, "", " \t\n", "One", "two Words", "ÀÉ ÏÖ ß Straße", "x" * 3000, "日本 語 テキスト 🙂", "a|b&c<d>", "<|endoftext|> x<|endoftext|>"]
     out += base + [base[0].upper(), base[0], base[0] + " more", base[5], base[5]]
     out += [prose(rng, 30) + " " + shared + " " + prose(rng, 20), shared.title() + " " + prose(rng, 90)]
-    out += ["Mail a.b@c.org or +1 (555) 010-9999, 10.0.0.256 10.1.2.3 4111 1111 1111 1111 4111111111111112 a@b@c.de x@y", 'token = "' + "0af3" * 10 + '" 1.2.3.4.5.6.7.8 ++49 30 1234567 12-34-56-78-90-12-34-56-78-90-12']
+    out += ["Mail a.b@c.org or +1 (555) 010-9999, 10.0.0.256 10.1.2.3, 4111 1111 1111 1111, 4111111111111112, 12 4111 1111 1111 1111 345678 a@b@c.de x@y", 'token = "' + "0af3" * 10 + '" 1.2.3.4.5.6.7.8 ++49 30 1234567 12-34-56-78-90-12-34-56-78-90-12']
     out += ["This is under the MIT License. mit-license? Licensed under the Apache License, Version 2.0.", "GNU General Public License, version 3 ... general\npublic license", "MIT license license apache  LICENSE", "CC BY-NC 4.0; SPDX-License-Identifier: BSL-1.0"]
     out += ["same line\n" * 30, " ".join(["again"] * 80), "### " * 40 + "word $ %"]
     return out
@@ -308,7 +308,7 @@ def test_personal_data(docs, rows, spark):
     clean = pii.redact(docs)
     assert clean.columns == docs.columns and clean.count() == len(rows)
     text = {r["doc_id"]: r["text"] for r in clean.collect()}
-    assert "<email>" in text[[i for i, t in rows if t and t.startswith("Mail")][0]] and "4111 1111" not in str(text)
+    assert "<email>" in text[[i for i, t in rows if t and t.startswith("Mail")][0]] and ", <card>, 4111111111111112" in str(text)
 
 
 def test_labelers_are_weighed_by_agreement():
