@@ -8,7 +8,7 @@ at multiples of the window, so each document works out its pieces (boundary reco
 from __future__ import annotations
 
 import zlib
-from itertools import accumulate
+from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
@@ -16,11 +16,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .buffers import text_blocks
 from .common import documents, pick, worker_cache, written
 
 WINDOW = 4096
 #: Id that follows each document.
 END = 2
+#: Characters of texts in a block, and distinct words whose ids a worker keeps between blocks.
+BLOCK, KEPT_WORDS = 1_000_000, 800_000
 
 
 def _encoder(path: str):
@@ -38,20 +41,51 @@ def _encoder(path: str):
     return cache["tokenizer", path]
 
 
+class WordEncoder:
+    """Ids of whole texts from the ids of their words.
+
+    Fits tokenizers whose normalizer, added tokens and pre-tokenizer never look across white space, such as one that
+    composes, lower-cases and splits at white space: then a text's ids are those of its parts between ASCII white space, one
+    after another, and the library encodes each distinct part once.
+    """
+
+    def __init__(self, path: str):
+        import re
+
+        self.encode = _encoder(path).encode_batch_fast
+        self.cut = re.compile(r"[^\x20\x09-\x0D]+").findall
+        self.known: dict[str, bytes] = {}
+
+    def ids(self, texts: list[str]) -> list[bytes]:
+        """Little-endian unsigned 32-bit ids of each text."""
+        parts = [self.cut(t) for t in texts]
+        known = self.known
+        if len(known) > KEPT_WORDS:
+            known.clear()
+        new = list(set(chain.from_iterable(parts)).difference(known))
+        for at in range(0, len(new), 10_000):
+            some = new[at : at + 10_000]
+            known.update(zip(some, [np.array(e.ids, "<u4").tobytes() for e in self.encode(some, add_special_tokens=False)], strict=True))
+        get = known.__getitem__
+        return [b"".join(map(get, p)) for p in parts]
+
+
 def _tokenize(path: str, end: int):
     def run(batches):
         from pyspark import TaskContext
 
         part, before = TaskContext.get().partitionId(), 0
-        encode = _encoder(path).encode_batch_fast
+        cache = worker_cache()
+        if ("words", path) not in cache:
+            cache["words", path] = WordEncoder(path)
+        encode, last = cache["words", path].ids, int(end).to_bytes(4, "little")
         for batch in batches:
-            rows, texts = batch.column(0), batch.column(1)
-            for at in range(0, batch.num_rows, 256):
-                ids = [np.array([*e.ids, end], "<u4") for e in encode(texts.slice(at, 256).to_pylist(), add_special_tokens=False)]
-                n = [len(x) for x in ids]
+            for rows, texts in text_blocks(batch, BLOCK):
+                ids = [x + last for x in encode(texts)]
+                n = [len(x) // 4 for x in ids]
                 starts = [before, *(before + x for x in accumulate(n))]
                 before = starts.pop()
-                yield pa.RecordBatch.from_arrays([rows.slice(at, 256), pa.array([part] * len(ids), pa.int32()), pa.array(starts, pa.int64()), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in ids], pa.binary())], names=["doc_id", "part", "begin", "doc_tokens", "ids"])
+                yield pa.RecordBatch.from_arrays([rows.column(0), pa.array([part] * len(ids), pa.int32()), pa.array(starts, pa.int64()), pa.array(n, pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "part", "begin", "doc_tokens", "ids"])
 
     return run
 
@@ -82,7 +116,7 @@ def _cut(bases: dict[int, int], window: int, kind: pa.DataType | None, ids: bool
 def pack(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, end: int = END, with_ids: bool = False) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, and ids on request.
 
-    ``tokenizer`` is a tokenizers file that every worker can open.  A null text counts as empty and packs as the end
+    ``tokenizer`` is a tokenizers file that every worker can open, of the kind that WordEncoder fits.  A null text counts as empty and packs as the end
     id alone.  Every id lies in one piece; only the last sequence can be short.  Null ids and repeated rows pack
     like others; other columns of docs are not read.  An empty table gives an empty result.
     """
