@@ -96,7 +96,7 @@ register(
 )
 register(
     "win_lag_event_gaps",
-    lambda spark, d: table(spark, d, "events").select("event_id", (F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(Window.partitionBy("user_id").orderBy("ts", "event_id")))).alias("gap")),
+    lambda spark, d: table(spark, d, "events").select("event_id", (F.unix_micros(F.col("ts").cast("timestamp")) - F.unix_micros(F.lag(F.col("ts").cast("timestamp")).over(Window.partitionBy("user_id").orderBy("ts", "event_id")))).alias("gap")),
     "SELECT event_id, epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) AS gap FROM events",
 )
 register(

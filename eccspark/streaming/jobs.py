@@ -15,9 +15,15 @@ def _shared(spark: SparkSession) -> str:
 
 
 def source(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
-    """A table's files as a stream."""
+    """A table's files as a stream; times without a zone become instants of the session's."""
     path = f"{sf_dir}/{table}.parquet"
-    return spark.readStream.schema(spark.read.parquet(path).schema).parquet(path)
+    schema = spark.read.parquet(path).schema
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    files = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    reader = spark.readStream.schema(schema)
+    # A stream reads folders; a table that is one file is found by name in its folder.
+    stream = reader.parquet(path) if files.getFileStatus(at).isDirectory() else reader.option("pathGlobFilter", f"{table}.parquet").parquet(sf_dir)
+    return stream.withColumns({f.name: F.col(f.name).cast("timestamp") for f in schema if f.dataType.typeName() == "timestamp_ntz"})
 
 
 def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -42,19 +48,19 @@ def windowed_edges(events: DataFrame, size: str, slide: str | None = None, late:
     """start, edges, users: edges user - event type of each window, in complete mode."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
     counted = events.withWatermark("ts", late).groupBy(w.alias("w"), "user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
-    return counted.select(F.col("w.start").alias("start"), "user_id", "event_type", "n")
+    return counted.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "user_id", "event_type", "n")
 
 
 def sessions(events: DataFrame, gap: str = "2 hours", late: str = "1 hour") -> DataFrame:
     """user_id, start, end, n of runs of events no more than gap apart."""
     s = events.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
-    return s.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+    return s.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), "n")
 
 
 def distinct_edges(events: DataFrame, late: str = "1 hour") -> DataFrame:
     """src, dst: user - hour edges, each once."""
     hour = F.date_trunc("hour", "ts")
-    return events.select(F.col("user_id").alias("src"), hour.alias("dst")).dropDuplicates(["src", "dst"])
+    return events.select(F.col("user_id").alias("src"), hour.cast("timestamp_ntz").alias("dst")).dropDuplicates(["src", "dst"])
 
 
 def degree_updates(events: DataFrame) -> DataFrame:
