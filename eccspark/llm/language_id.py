@@ -20,7 +20,7 @@ from .common import documents, pick
 #: Cells of the hashed feature weights.
 CELLS = 1 << 16
 #: Documents and words of each that the model is fitted on, at most.
-FIT_DOCUMENTS, FIT_WORDS = 4000, 192
+FIT_DOCUMENTS, FIT_WORDS = 2000, 96
 #: Words of the lexicon for each language, at most.
 LEXICON = 500
 #: Length of the training sequences, and of a run of one language in them.
@@ -32,7 +32,6 @@ SEGMENT = 64
 #: Letters as a pattern, for the verdict on texts without any.
 LETTER = r"[^\W\d_]"
 
-
 def cell_index(hashes: np.ndarray) -> np.ndarray:
     return (mix(hashes) >> np.uint64(48)).astype(np.int64)
 
@@ -264,10 +263,14 @@ def identify_languages(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     held_out = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 5 == 0, F.lit(True))
     rows = pick(docs, id_col, text_col).select("doc_id", "text", held_out.alias("held_out"))
     labelled = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where(F.col("text").isNotNull() & F.col("lang").isNotNull() & ~held_out)
+    # The ranks of the sample first, without texts, so that no task sends more than 16 bytes a row to be merged.
+    rank = F.xxhash64("text", "doc_id")
+    least = labelled.select(rank.alias("rank")).orderBy("rank").limit(fit_documents)
+    last = least.agg(F.max("rank")).first()[0]
     some = F.array_join(F.slice(F.split("text", "[\\x20\\x09-\\x0D]+"), 1, FIT_WORDS), " ")
-    ranked = labelled.select("doc_id", "lang", some.alias("some"), F.xxhash64("text", "doc_id").alias("rank"))
-    sample = ranked.orderBy("rank", "doc_id").limit(fit_documents).collect()
-    model = fit([r["some"] for r in sample], [r["lang"] for r in sample])
+    chosen = labelled.where(rank <= F.lit(last)) if last is not None else labelled.limit(0)
+    sample = sorted((r["rank"], r["some"], r["lang"]) for r in chosen.select(rank.alias("rank"), some.alias("some"), "lang").distinct().collect())
+    model = fit([x for _, x, _ in sample], [x for _, _, x in sample])
     schema = T.StructType([T.StructField("doc_id", rows.schema["doc_id"].dataType), T.StructField("held_out", T.BooleanType()), T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
     return rows.mapInArrow(_predict(model), schema)
 
