@@ -29,8 +29,6 @@ BLOCK = 2_000_000
 #: Words of a segment whose transfer matrices are multiplied up for long documents.
 SEGMENT = 64
 
-#: Letters as a pattern, for the verdict on texts without any.
-LETTER = r"[^\W\d_]"
 
 def cell_index(hashes: np.ndarray) -> np.ndarray:
     return (mix(hashes) >> np.uint64(48)).astype(np.int64)
@@ -230,9 +228,6 @@ def _expectations(scores: np.ndarray, transitions: np.ndarray) -> tuple[np.ndarr
 
 def _predict(model: dict):
     def run(batches):
-        import re
-
-        letter = re.compile(LETTER).search
         names = model["names"]
         for batch in batches:
             for rows, texts in text_blocks(batch, BLOCK):
@@ -244,7 +239,7 @@ def _predict(model: dict):
                     sums = np.concatenate([np.zeros((1, len(names))), np.cumsum(p, axis=0)])
                     mean = (sums[before[1:]] - sums[before[:-1]]) / np.maximum(counts, 1)[:, None]
                     best = mean.argmax(axis=1)
-                known = [bool(names) and letter(t) is not None for t in texts]
+                known = [bool(names) and any(map(str.isalpha, t)) for t in texts]
                 lang = [names[best[i]] if known[i] else "und" for i in range(len(texts))]
                 score = [float(min(1.0, max(0.0, mean[i, best[i]]))) if known[i] else 0.0 for i in range(len(texts))]
                 yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(2), pa.array(lang), pa.array(score, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
