@@ -9,8 +9,8 @@ from __future__ import annotations
 
 import zlib
 from itertools import accumulate, chain
+from struct import pack as pack_ids
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -50,22 +50,20 @@ class WordEncoder:
     """
 
     def __init__(self, path: str):
-        import re
-
         self.encode = _encoder(path).encode_batch_fast
-        self.cut = re.compile(r"[^\x20\x09-\x0D]+").findall
-        self.known: dict[str, bytes] = {}
+        self.known: dict[bytes, bytes] = {}
 
     def ids(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
-        parts = [self.cut(t) for t in texts]
+        parts = [t.encode("utf-8", "surrogatepass").split() for t in texts]  # on bytes: at space and \x09-\x0D only
         known = self.known
         if len(known) > KEPT_WORDS:
             known.clear()
         new = list(set(chain.from_iterable(parts)).difference(known))
         for at in range(0, len(new), 10_000):
             some = new[at : at + 10_000]
-            known.update(zip(some, [np.array(e.ids, "<u4").tobytes() for e in self.encode(some, add_special_tokens=False)], strict=True))
+            ids = self.encode([x.decode("utf-8", "surrogatepass") for x in some], add_special_tokens=False)
+            known.update(zip(some, [pack_ids(f"<{len(x)}I", *x) for x in (e.ids for e in ids)], strict=True))
         get = known.__getitem__
         return [b"".join(map(get, p)) for p in parts]
 
