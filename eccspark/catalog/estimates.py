@@ -107,22 +107,31 @@ register("greedy_cover_pick", _picks, f"{_C} SELECT pick_no, src, gain FROM pick
 _INC = "inc AS (SELECT DISTINCT l_partkey AS elem, l_suppkey AS set_id FROM lineitem WHERE l_shipdate < TIMESTAMP '1995-04-01')"
 
 
-def _incidence(spark, d):
-    return table(spark, d, "lineitem").where(F.col("l_shipdate") < F.lit("1995-04-01").cast("timestamp")).select(F.col("l_partkey").alias("elem"), F.col("l_suppkey").alias("set_id")).distinct()
+# The whole of lineitem; the queries whose SQL cuts at a ship date keep that cut, and have a twin named _all.
+_INC_ALL = "inc AS (SELECT DISTINCT l_partkey AS elem, l_suppkey AS set_id FROM lineitem)"
+
+
+def _incidence(spark, d, before=None):
+    items = table(spark, d, "lineitem")
+    if before is not None:
+        items = items.where(F.col("l_shipdate") < F.lit(before).cast("timestamp"))
+    return items.select(F.col("l_partkey").alias("elem"), F.col("l_suppkey").alias("set_id")).distinct()
 
 
 _SAMPLE = f"{_INC}, chosen AS (SELECT elem FROM (SELECT DISTINCT elem FROM inc) ORDER BY md5('7:' || elem), elem LIMIT 40), sub AS (SELECT inc.* FROM inc JOIN chosen USING (elem))"
 _COVER = """num AS (SELECT elem, row_number() OVER (ORDER BY elem) - 1 AS bit FROM (SELECT DISTINCT elem FROM sub)),
     pat AS (SELECT set_id AS id, bit_or(1::BIGINT << bit::INT) AS m FROM sub JOIN num USING (elem) GROUP BY set_id)"""
-register(
-    "element_sampling_cover",
-    lambda spark, d: cover.greedy_set_cover(cover.element_sampling(_incidence(spark, d), "elem", 40), "elem", "set_id").select("pick_no", "set_id", F.col("gain").cast("int").alias("gain")),
-    f"WITH RECURSIVE {_SAMPLE}, {_COVER}, {sql.GREEDY} SELECT pick_no, src AS set_id, gain FROM picks",
-)
+for _tail, _before, _of in (("", "1995-04-01", _INC), ("_all", None, _INC_ALL)):
+    _sub = _SAMPLE.replace(_INC, _of)
+    register(
+        f"element_sampling_cover{_tail}",
+        lambda spark, d, x=_before: cover.greedy_set_cover(cover.element_sampling(_incidence(spark, d, x), "elem", 40), "elem", "set_id").select("pick_no", "set_id", F.col("gain").cast("int").alias("gain")),
+        f"WITH RECURSIVE {_sub}, {_COVER}, {sql.GREEDY} SELECT pick_no, src AS set_id, gain FROM picks",
+    )
+    register(f"set_sampling_cover{_tail}", lambda spark, d, x=_before: cover.set_sampling(_incidence(spark, d, x), "set_id", 10), f"WITH {_of} SELECT set_id FROM (SELECT DISTINCT set_id FROM inc) ORDER BY md5('7:' || set_id), set_id LIMIT 10")
+    register(f"stream_cover_parts{_tail}", lambda spark, d, x=_before: cover.stream_cover(_incidence(spark, d, x), "elem", "set_id", 10, 40), f"""WITH RECURSIVE {_sub}, {_COVER}, {sql.GREEDY} SELECT set_id FROM (SELECT DISTINCT set_id FROM inc ORDER BY md5('7:' || set_id), set_id LIMIT 10) UNION SELECT src FROM picks""")
 register("greedy_cover_generic_parts", lambda spark, d: cover.greedy_set_cover(_incidence(spark, d), "elem", "set_id"))
 register("parallel_cover_parts", lambda spark, d: cover.parallel_set_cover(_incidence(spark, d), "elem", "set_id"))
-register("set_sampling_cover", lambda spark, d: cover.set_sampling(_incidence(spark, d), "set_id", 10), f"WITH {_INC} SELECT set_id FROM (SELECT DISTINCT set_id FROM inc) ORDER BY md5('7:' || set_id), set_id LIMIT 10")
-register("stream_cover_parts", lambda spark, d: cover.stream_cover(_incidence(spark, d), "elem", "set_id", 10, 40), f"""WITH RECURSIVE {_SAMPLE}, {_COVER}, {sql.GREEDY} SELECT set_id FROM (SELECT DISTINCT set_id FROM inc ORDER BY md5('7:' || set_id), set_id LIMIT 10) UNION SELECT src FROM picks""")
 
 
 def _topk(spark, d):
