@@ -106,6 +106,8 @@ register(
 )
 for _view in ("sp_q1", "user_hour"):
     register(f"exact_ecc_{_view}", lambda spark, d, v=_view: truth_of(spark, d, v), f"WITH RECURSIVE {sql.exact(_view)} SELECT id, e FROM ecc")
+for _view in ("sp_q1", "geo"):
+    register(f"exact_bounds_{_view}", lambda spark, d, v=_view: exact.exact_bounds(graph_of(spark, d, v))[0], f"WITH RECURSIVE {sql.exact(_view)} SELECT id, e FROM ecc")
 register("exact_bounds_path", lambda spark, d: exact.exact_bounds(graph.build(synth.family(spark, "path", 16)))[0], "SELECT i AS id, greatest(i, 15 - i)::INT AS e FROM range(16) r(i)")
 _E = f"WITH RECURSIVE {sql.exact('sp_q1')}"
 register("diameter_radius", lambda spark, d: exact.extremes(truth_of(spark, d, "sp_q1")), f"{_E} SELECT max(e) AS diameter, min(e) AS radius, round(sum(e) / count(*), 6) AS mean_e, count(*) FILTER (e = (SELECT max(e) FROM ecc)) AS periphery_n, count(*) FILTER (e = (SELECT min(e) FROM ecc)) AS center_n FROM ecc")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.runtime import cut
-from .bfs import bfs_bits
+from .bfs import WORD, bfs_bits
 from .estimators import draw, farthest
 from .graph import Graph
 
@@ -26,27 +26,37 @@ def exact_all_bfs(g: Graph, batch: int = 63 * 32) -> DataFrame:
     return out.select("id", F.col("est").alias("e"))
 
 
-def exact_bounds(g: Graph, max_rounds: int = 10_000) -> tuple[DataFrame, int]:
+def exact_bounds(g: Graph, max_rounds: int = 10_000, batch: int = WORD * 32) -> tuple[DataFrame, int]:
     """(id, e), searches: lower and upper bounds from each search tighten until they meet everywhere.
 
-    After a search at q, max(d, e(q) - d) <= e <= e(q) + d.  Sources alternate between the largest upper and the smallest
-    lower bound among open nodes (ties: larger degree, smaller id).
+    After a search at q, max(d, e(q) - d) <= e <= e(q) + d for every node it reaches.  A round searches from several open
+    nodes at once, half of them with the largest upper and half with the smallest lower bounds (ties: larger degree,
+    smaller id), so it costs the shuffles of one search.  Rounds double from one word of sources up to ``batch``, so
+    there are few of them.  Distances are of the node's own component.
     """
+    from .bfs import unpack
+    from .cover import source_eccentricities
+
+    spark = g.nodes.sparkSession
     state = cut(g.nodes.select("id", "deg", F.lit(0).alias("lo"), F.lit(2**30).alias("hi")))
-    rounds = 0
+    searches, rounds = 0, 0
     while rounds < max_rounds:
-        order = [F.desc("hi"), F.desc("deg"), F.asc("id")] if rounds % 2 == 0 else [F.asc("lo"), F.desc("deg"), F.asc("id")]
-        pick = state.where("lo < hi").orderBy(*order).first()
-        if pick is None:
+        size = min(batch, WORD * 2**rounds)
+        still = state.where("lo < hi")
+        ends = ((F.desc("hi"), size - size // 2), (F.asc("lo"), size // 2))
+        picks = list(dict.fromkeys(r["id"] for by, n in ends if n for r in still.orderBy(by, F.desc("deg"), "id").limit(n).collect()))
+        if not picks:
             break
-        reach = bfs_bits(g, [pick["id"]])
-        e = reach.levels
-        d = reach.rows.select(F.col("id").alias("_id"), F.col("level").alias("d"))
-        joined = state.join(d, F.col("id") == F.col("_id"))
-        state = cut(joined.select("id", "deg", F.greatest("lo", "d", F.lit(e) - F.col("d")).alias("lo"), F.least("hi", F.lit(e) + F.col("d")).alias("hi")))
-        state = cut(state.select("id", "deg", F.when(F.col("id") == pick["id"], F.lit(e)).otherwise(F.col("lo")).alias("lo"), F.when(F.col("id") == pick["id"], F.lit(e)).otherwise(F.col("hi")).alias("hi")))
+        reach = bfs_bits(g, picks)
+        known = list(zip(picks, source_eccentricities(reach), strict=True))
+        of = F.broadcast(spark.createDataFrame([(s, e) for s, (_, e) in enumerate(known)], "num int, e int"))
+        met = unpack(reach.rows).join(of, "num").groupBy(F.col("id").alias("_id")).agg(F.max(F.greatest(F.col("level"), F.col("e") - F.col("level"))).alias("low"), F.min(F.col("e") + F.col("level")).alias("high"))
+        # A source's own bounds meet: its search is at level 0 there, so low and high are both e.
+        joined = state.join(met, F.col("id") == F.col("_id"), "left")
+        state = cut(joined.select("id", "deg", F.greatest("lo", "low").alias("lo"), F.least("hi", "high").alias("hi")))
+        searches += len(picks)
         rounds += 1
-    return state.select("id", F.col("lo").alias("e")), rounds
+    return state.select("id", F.col("lo").alias("e")), searches
 
 
 def single_source_ecc(g: Graph, source: int) -> DataFrame:

@@ -7,6 +7,7 @@ import random
 import pytest
 
 from eccspark import catalog
+from eccspark.operators import exact, graph
 
 DAYS = [datetime.datetime(1995, 2, 1), datetime.datetime(1995, 8, 1), datetime.datetime(2001, 10, 1)]
 
@@ -52,3 +53,15 @@ def test_sampled_covers_draw_from_all_parts(spark, items):
     drawn = first_by_md5({s for _, s in pairs}, 10)
     assert {r["set_id"] for r in catalog.QUERIES["set_sampling_cover_all"](spark, d).collect()} == set(drawn)
     assert {r["set_id"] for r in catalog.QUERIES["stream_cover_parts_all"](spark, d).collect()} == {*drawn, *(s for s, _ in want)}
+
+
+def test_bounds_read_the_tables(spark):
+    d = "/root/testdata/sf0.001"
+    got = {r["id"]: r["e"] for r in catalog.QUERIES["exact_bounds_sp_q1"](spark, d).collect()}
+    assert got == {r["id"]: r["e"] for r in catalog.QUERIES["exact_ecc_sp_q1"](spark, d).collect()} and len(got) == 129
+
+
+def test_bounds_of_two_components(spark):
+    g = graph.build(spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "d"), ("x", "y")], "src_label string, dst_label string"))
+    found, searches = exact.exact_bounds(g, batch=2)
+    assert [r["e"] for r in found.orderBy("id").collect()] == [3, 2, 2, 3, 1, 1] and searches <= 6
