@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -20,12 +20,14 @@ from .common import documents, pick
 #: Cells of the hashed feature weights.
 CELLS = 1 << 16
 #: Documents and words of each that the model is fitted on, at most.
-FIT_DOCUMENTS, FIT_WORDS = 2000, 96
+FIT_DOCUMENTS, FIT_WORDS = 4000, 192
 #: Words of the lexicon for each language, at most.
 LEXICON = 500
 #: Length of the training sequences, and of a run of one language in them.
 SEQUENCE, RUN = 32, 8
 BLOCK = 2_000_000
+#: Features that a step of the fit takes at once.
+PART = 1 << 20
 #: Words of a segment whose transfer matrices are multiplied up for long documents.
 SEGMENT = 64
 
@@ -163,8 +165,11 @@ def fit(texts: list[str], langs: list[str], rounds: int = 40, seed: int = 7) ->
     size = np.maximum(end - 1 - start, 0)
     owner = np.repeat(np.arange(len(start)), size)
     at = np.repeat(start, size) + np.arange(len(owner)) - np.repeat(np.cumsum(size) - size, size)
-    cells = np.concatenate([affixes.ravel(), two[at], three[at]])
-    words = np.concatenate([np.repeat(np.arange(len(start)), affixes.shape[1]), owner, owner])
+    # Cells and the words they belong to, in narrow types and in parts: the driver holds them for the whole fit.
+    cells = np.concatenate([affixes.ravel().astype(np.uint16), two[at].astype(np.uint16), three[at].astype(np.uint16)])
+    words = np.concatenate([np.repeat(np.arange(len(start), dtype=np.int32), affixes.shape[1]), owner.astype(np.int32), owner.astype(np.int32)])
+    del affixes, two, three, owner, at
+    parts = [slice(i, i + PART) for i in range(0, len(cells), PART)]
     fixed = np.zeros((len(start), k))
     place = np.minimum(np.searchsorted(model["lexicon"], whole), len(model["lexicon"]) - 1)
     hit = model["lexicon"][place] == whole
@@ -192,11 +197,15 @@ def fit(texts: list[str], langs: list[str], rounds: int = 40, seed: int = 7) ->
     for _ in range(rounds):
         scores = fixed.copy()
         for i in range(k):
-            scores[:, i] += np.bincount(words, model["weights"][cells, i], len(start))
+            own = np.ascontiguousarray(model["weights"][:, i])
+            for s in parts:
+                low = words[s].min()
+                sums = np.bincount(words[s] - low, own[cells[s]])
+                scores[low : low + len(sums), i] += sums
         p, expected = _expectations(scores[flat].reshape(len(sequences), SEQUENCE, k), model["transitions"])
-        error = np.zeros((len(start), k))
-        error[flat] = gold - p.reshape(-1, k)
-        grad = np.stack([np.bincount(cells, error[words, i], CELLS) for i in range(k)], axis=1) - 0.1 * model["weights"]
+        error = np.zeros((k, len(start)))
+        error[:, flat] = (gold - p.reshape(-1, k)).T
+        grad = np.stack([sum(np.bincount(cells[s], error[i][words[s]], CELLS) for s in parts) for i in range(k)], axis=1) - 0.1 * model["weights"]
         move = pairs - expected - 0.1 * model["transitions"]
         g2w += grad**2
         g2t += move**2
@@ -247,24 +256,51 @@ def _predict(model: dict):
     return run
 
 
+def quotas(sizes: dict[str, int], total: int) -> dict[str, int]:
+    """How many of each language: equal parts of the total; what small languages leave goes to the others."""
+    out, left = {}, total
+    for i, (lang, n) in enumerate(sorted(sizes.items(), key=lambda x: (x[1], x[0]))):
+        out[lang] = min(n, left // (len(sizes) - i))
+        left -= out[lang]
+    return out
+
+
+def spread_words(text: str, n: int) -> Column:
+    """At most n words of a text: all of them, or runs of RUN words spread evenly from its first word to its last."""
+    words = F.filter(F.split(text, "[\\x20\\x09-\\x0D]+"), lambda w: w != "")
+
+    def some(w: Column) -> Column:
+        runs = n // RUN
+        begin = lambda j: F.floor(j * (F.size(w) - RUN) / F.lit(max(runs - 1, 1))).cast("int")
+        spread = F.flatten(F.transform(F.sequence(F.lit(0), F.lit(runs - 1)), lambda j: F.slice(w, begin(j) + 1, RUN)))
+        return F.array_join(F.when(F.size(w) <= n, w).otherwise(spread), " ")
+
+    return F.get(F.transform(F.array(words), some), F.lit(0))
+
+
 def identify_languages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", fit_documents: int = FIT_DOCUMENTS) -> DataFrame:
     """One row per row of docs: doc_id, held_out, lang_pred, score.
 
-    Fitted on the text and language of at most ``fit_documents`` documents (smallest hash of the text first, at
-    most FIT_WORDS words of each) whose crc32(doc_id as text) mod 5 is not 0 and whose language is known.  A text that is null
+    Fitted on the text and language of at most ``fit_documents`` distinct texts (equal parts of the languages, smallest hash
+    of the text first, FIT_WORDS words of each at most, in runs from all over the text) whose crc32(doc_id as text) mod 5 is not 0 and whose language is known.  A text that is null
     or has no letter gets ``und`` and score 0, as all do when nothing is labelled.  A null doc_id counts as held out; rows
     repeated are judged each; other columns are not read; an empty table gives an empty result.
     """
     held_out = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 5 == 0, F.lit(True))
     rows = pick(docs, id_col, text_col).select("doc_id", "text", held_out.alias("held_out"))
     labelled = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where(F.col("text").isNotNull() & F.col("lang").isNotNull() & ~held_out)
-    # The ranks of the sample first, without texts, so that no task sends more than 16 bytes a row to be merged.
-    rank = F.xxhash64("text", "doc_id")
-    least = labelled.select(rank.alias("rank")).orderBy("rank").limit(fit_documents)
-    last = least.agg(F.max("rank")).first()[0]
-    some = F.array_join(F.slice(F.split("text", "[\\x20\\x09-\\x0D]+"), 1, FIT_WORDS), " ")
-    chosen = labelled.where(rank <= F.lit(last)) if last is not None else labelled.limit(0)
-    sample = sorted((r["rank"], r["some"], r["lang"]) for r in chosen.select(rank.alias("rank"), some.alias("some"), "lang").distinct().collect())
+    # The ranks of the sample first, without texts, so that no task sends more than a rank and a language a row to be merged.
+    rank = F.xxhash64("text")
+    texts = labelled.select("lang", rank.alias("rank")).distinct()
+    sizes = {r["lang"]: r["count"] for r in texts.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max(fit_documents, 1)).collect()}
+    quota = quotas(sizes, fit_documents)
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("rank"))
+    least = texts.withColumn("place", place).where(F.col("place") <= max(quota.values(), default=0)).drop("place")
+    of = F.broadcast(docs.sparkSession.createDataFrame(list(quota.items()), "lang string, quota long").select(F.col("lang").alias("_lang"), "quota"))
+    least = least.withColumn("place", place).join(of, F.col("lang") == F.col("_lang")).where("place <= quota")
+    last = F.broadcast(least.groupBy(F.col("lang").alias("_of")).agg(F.max("rank").alias("last")))
+    chosen = labelled.join(last, (F.col("lang") == F.col("_of")) & (rank <= F.col("last")))
+    sample = sorted((r["rank"], r["some"], r["lang"]) for r in chosen.select(rank.alias("rank"), spread_words("text", FIT_WORDS).alias("some"), "lang").distinct().collect())
     model = fit([x for _, x, _ in sample], [x for _, _, x in sample])
     schema = T.StructType([T.StructField("doc_id", rows.schema["doc_id"].dataType), T.StructField("held_out", T.BooleanType()), T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
     return rows.mapInArrow(_predict(model), schema)

@@ -327,6 +327,16 @@ def test_language_id(spark):
     assert all(got[i]["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0) and 0 <= got[i]["score"] <= 1 for i in range(300))
 
 
+def test_fit_sample_spans_whole_texts_and_languages(spark):
+    text = " " + " ".join(f"w{i}" for i in range(1000))
+    got = spark.createDataFrame([(text,), ("a  b\nc",)], "t string").select(language_id.spread_words("t", 192).alias("x")).collect()
+    words = [int(w[1:]) for w in got[0]["x"].split()]
+    assert len(words) == 192 and words[0] == 0 and words[-1] == 999 and words == sorted(set(words))
+    assert all(words[i + 7] == words[i] + 7 for i in range(0, 192, 8)) and max(b - a for a, b in zip(words, words[1:], strict=False)) < 50
+    assert got[1]["x"] == "a b c"
+    assert language_id.quotas({"a": 900, "b": 50, "c": 900}, 400) == {"b": 50, "a": 175, "c": 175} and language_id.quotas({}, 5) == {}
+
+
 def test_marginals_match_enumeration():
     from itertools import product
 
