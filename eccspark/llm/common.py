@@ -6,8 +6,9 @@ import sys
 import tempfile
 import types
 import uuid
+from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -16,6 +17,8 @@ LOWER = UPPER.lower()
 TO_LOWER = str.maketrans(UPPER, LOWER)
 #: Words of the contracts: runs of anything but space and \x09-\x0D.
 WORD = r"[^\x20\x09-\x0D]+"
+#: A session setting: whether a query's shuffle files are removed when it ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -32,14 +35,33 @@ def shared_dir(spark: SparkSession) -> str:
 def written(df: DataFrame, name: str) -> DataFrame:
     """Write df as a table in the shared folder and read it back: lineage ends, lost executors cost nothing.
 
-    The files are removed when the session ends.
+    The shuffle files behind it go as soon as it is written, the table itself when the session ends or by ``removed``.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
+    files, hadoop = _folder(spark, path)
+    files.deleteOnExit(hadoop)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_to = path
+    return out
+
+
+def _folder(spark: SparkSession, path: str):
     hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(hadoop)
-    return spark.read.schema(df.schema).parquet(path)
+    return hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), hadoop
+
+
+def removed(*tables: DataFrame) -> None:
+    """Delete tables that ``written`` made and nothing reads any more."""
+    for t in tables:
+        files, hadoop = _folder(t.sparkSession, t._written_to)
+        files.delete(hadoop, True)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -51,6 +73,23 @@ def pick(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
 
+def keep_rows(docs: DataFrame, id_col: str, text_col: str, mark: Callable[[Column], Column], kept: DataFrame) -> DataFrame:
+    """The rows of docs that ``kept`` (doc_id, mark, copies; a written table) names by id and mark of the text, as they were.
+
+    Of several rows that one name fits, one stays: the first by text.  Names of our own are made so that none is a column of docs.
+    """
+    own_id, own_mark, place = (f"_{n}_{uuid.uuid4().hex}" for n in ("id", "mark", "place"))
+    names = kept.select(F.col("doc_id").alias(own_id), F.col("mark").alias(own_mark), "copies")
+    text = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
+    same = F.col(f"`{id_col}`").eqNullSafe(F.col(own_id)) & (mark(text) == F.col(own_mark))
+    out = docs.join(names.where("copies = 1").drop("copies"), same, "left_semi")
+    if names.where("copies > 1").isEmpty():
+        return out
+    several = docs.join(names.where("copies > 1").drop("copies"), same, "left_semi")
+    first = several.withColumn(place, F.row_number().over(Window.partitionBy(f"`{id_col}`", mark(text)).orderBy(text)))
+    return out.union(first.where(F.col(place) == 1).drop(place))
+
+
 def ascii_lower(text: Column) -> Column:
     """A-Z become a-z, all else stays.  lower() does just that when every character is one byte."""
     return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
@@ -79,3 +118,19 @@ def join_with_heavy(rows: DataFrame, table: DataFrame, keys: list[str], weight:
     rest = light.select(F.lit(0).cast("long").alias("_l_salt"), *[F.col(k).alias(f"_l_{k}") for k in keys], *[F.col(c).alias(f"_l_{c}") for c in names])
     both = first.join(rest, [F.col("_salt") == F.col("_l_salt"), *[F.col(k) == F.col(f"_l_{k}") for k in keys]], "left")
     return both.select(*rows.columns, *[F.coalesce(F.col(f"_h_{c}"), F.col(f"_l_{c}")).alias(c) for c in names])
+
+
+def join_salted(rows: DataFrame, table: DataFrame, key: str, weight: str, total: int, share: int = 1000) -> DataFrame:
+    """Inner join of rows with table on key, where a few keys may hold most rows and a table's row may be large.
+
+    ``table`` has each key once, with the number of rows that carry it in ``weight``.  A key with more than
+    ``total / share`` rows is dealt over as many tasks as it has such parts: the table's row is repeated for each.  All keys
+    together get at most ``share`` repeats, and of the table only the heavy keys, fewer than ``share``, are broadcast.
+    """
+    parts = F.ceil(F.col(weight) * F.lit(share) / F.lit(max(total, 1))).cast("int")
+    heavy = F.broadcast(table.select(F.col(key).alias("_h_key"), parts.alias("_parts")).where("_parts > 1"))
+    salt = F.pmod(F.xxhash64(*[F.col(c) for c in rows.columns if c != key and rows.schema[c].dataType.typeName() in ("long", "integer", "string")]), F.coalesce("_parts", F.lit(1))).cast("int")
+    left = rows.join(heavy, F.col(key) == F.col("_h_key"), "left").select(*rows.columns, salt.alias("_salt"))
+    names = [c for c in table.columns if c not in (key, weight)]
+    right = table.select(F.col(key).alias("_key"), F.explode(F.sequence(F.lit(0), F.greatest(parts, F.lit(1)) - 1)).alias("_part"), *names)
+    return left.join(right, (F.col(key) == F.col("_key")) & (F.col("_salt") == F.col("_part"))).select(*rows.columns, *names)
