@@ -206,19 +206,19 @@ def fit_classifier(rows: list[tuple[int, tuple[int, ...], tuple[int, ...], int]]
     return w
 
 
-def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", extra: list[str] | None = None) -> DataFrame:
-    """One row per row of docs: doc_id, base (array of kind, start, end), all (the same with the method's spans), and
-    the columns named in ``extra`` (and text) passed through.
+def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per row of docs: doc_id, base (array of kind, start, end), all (the same with the method's spans).
 
     Spans count code points, end exclusive, by start and then kind.  Base spans always stay; a candidate of another kind
     stays if it overlaps no base span and the classifier gives it one half or more.  Null counts as empty text and has no span.
     Null ids and repeated rows come back as they are; other columns are not read; an empty table gives an empty result.
     """
-    rows = pick(docs, id_col, text_col)
-    if extra is not None:
-        rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"), *[F.col(c).alias(f"_x_{c}") for c in extra])
-    found = rows.withColumn("cand", candidates(F.col("text")))
-    found = written(found if extra is not None else found.drop("text"), "spans")
+    return _spans(pick(docs, id_col, text_col), ["doc_id"])
+
+
+def _spans(rows: DataFrame, keep: list[str]) -> DataFrame:
+    """The columns ``keep`` of rows, base and all, from its column text."""
+    found = written(rows.select(*keep, candidates(F.col("text")).alias("cand")), "spans")
     each = found.where(F.size("cand") > 0).select(F.explode("cand").alias("c")).select("c.kind", "c.votes", "c.shape")
     counted = [(r["kind"], tuple(r["votes"]), tuple(r["shape"]), r["n"]) for r in each.groupBy("kind", "votes", "shape").agg(F.count(F.lit(1)).alias("n")).collect()]
     counted.sort()
@@ -240,8 +240,7 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     every = F.filter("cand", lambda c: (c["kind"] < BASE_KINDS) | (free(c) & (score(c) >= 0)))
     names = F.array(*[F.lit(k) for k in KINDS])
     tidy = lambda a: F.transform(a, lambda c: F.struct(F.get(names, c["kind"]).alias("kind"), c["start"].cast("long").alias("start"), c["end"].cast("long").alias("end")))
-    more = [] if extra is None else ["text", *[F.col(f"_x_{c}").alias(c) for c in extra]]
-    return found.select("doc_id", tidy(base).alias("base"), F.when(F.size("cand") > 0, tidy(every)).otherwise(tidy(base)).alias("all"), *more)
+    return found.select(*keep, tidy(base).alias("base"), F.when(F.size("cand") > 0, tidy(every)).otherwise(tidy(base)).alias("all"))
 
 
 def span_text(spans: str) -> Column:
@@ -254,8 +253,9 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
 
     Where spans overlap, what an earlier one covers is not repeated.
     """
-    names = [c for c in docs.columns if c not in (id_col, text_col)]
-    found = find_personal_data(docs, id_col, text_col, names)
+    quoted = [F.col(f"`{c}`") for c in docs.columns]
+    # The row travels as one column, so that none of its names can clash.
+    found = _spans(docs.select(F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).alias("text"), F.struct(*quoted).alias("row")), ["text", "row"])
     text = F.col("text")
     upto = F.length(text)
     cut = F.aggregate(
@@ -268,8 +268,7 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         lambda s: F.concat(s["out"], F.substring(text, (s["at"] + 1).cast("int"), upto)),
     )
     clean = F.when(F.size("all") > 0, cut).otherwise(text)
-    of = {id_col: F.col("doc_id").alias(id_col), text_col: clean.alias(text_col)}
-    return found.select(*[of.get(c, F.col(f"`{c}`")) for c in docs.columns])
+    return found.select(*[clean.alias(c) if c == text_col else F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

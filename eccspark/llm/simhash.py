@@ -15,12 +15,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import TO_LOWER, documents, join_with_heavy, pick, written
+from .buffers import text_blocks
+from .common import TO_LOWER, documents, join_with_heavy, keep_rows, pick, written
 from .components import connected_components
 
 #: Widths of the blocks, from the lowest bit.
 BLOCKS = (13, 13, 13, 13, 12)
 MAX_BITS = 2
+#: Characters of texts that a task holds as Python strings at once; a longer text is by itself.
+BLOCK = 4_000_000
 
 
 def fingerprint(text: str, width: int = 3) -> int:
@@ -45,9 +48,9 @@ def fingerprint(text: str, width: int = 3) -> int:
 
 def _fingerprints(batches):
     for batch in batches:
-        texts = batch.column(1).to_pylist()
-        prints = np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints)], names=["doc_id", "fp"])
+        for rows, texts in text_blocks(batch, BLOCK):
+            prints = np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(2), pa.array(prints)], names=["doc_id", "mark", "fp"])
 
 
 def links_between(prints: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
@@ -64,6 +67,19 @@ def links_between(prints: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     return a.join(b, (F.col("which") == F.col("w")) & (F.col("bits") == F.col("s")) & close).select("a", "b").distinct()
 
 
+def _classes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """doc_id, mark (a hash of the text), fp, component_id, component (its smallest fingerprint) of every row of docs."""
+    rows = pick(docs, id_col, text_col).select("doc_id", "text", F.xxhash64("text").alias("mark"))
+    prints = written(rows.mapInArrow(_fingerprints, rows.select("doc_id", "mark", F.lit(0).cast("long").alias("fp")).schema), "fingerprints")
+    groups = written(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")), "fingerprint-groups")
+    links = written(links_between(groups), "fingerprint-links")
+    of = connected_components(links)
+    joined = groups.join(of, groups["fp"] == of["node"], "left").select("fp", "least", "n", F.coalesce("component", "fp").alias("component"))
+    least = joined.groupBy("component").agg(F.min("least").alias("component_id"))
+    classes = joined.join(least, "component").select("fp", "n", "component_id", "component")
+    return join_with_heavy(prints, classes, ["fp"], "n", prints.count())
+
+
 def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per row of docs: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable).
 
@@ -71,21 +87,17 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     with null ids each come back once; a component whose ids are all null has component_id null.  Other columns
     of docs are not read.  An empty table gives an empty result.
     """
-    prints = written(pick(docs, id_col, text_col).mapInArrow(_fingerprints, docs.select(F.col(id_col).alias("doc_id"), F.lit(0).cast("long").alias("fp")).schema), "fingerprints")
-    groups = written(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")), "fingerprint-groups")
-    links = written(links_between(groups), "fingerprint-links")
-    of = connected_components(links)
-    joined = groups.join(of, groups["fp"] == of["node"], "left").select("fp", "least", "n", F.coalesce("component", "fp").alias("component"))
-    least = joined.groupBy("component").agg(F.min("least").alias("component_id"))
-    classes = joined.join(least, "component").select("fp", "n", "component_id")
-    out = join_with_heavy(prints, classes, ["fp"], "n", prints.count())
-    return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return _classes(docs, id_col, text_col).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def keep_one_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs whose id is the smallest of their component, as they were; null ids stay if all are null."""
-    kept = simhash_components(docs, id_col, text_col).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(kept, F.col(id_col).eqNullSafe(F.col("_id")), "left_semi")
+    """One row of docs for each component, as it was: that with the smallest id, and of several with that id, or of a
+    component whose ids are all null, the one with the smallest hash of its text."""
+    chosen = _classes(docs, id_col, text_col).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    one = chosen.groupBy("component").agg(F.min("doc_id").alias("doc_id"), F.min("mark").alias("mark"))
+    # A name can fit rows of two components only if their ids and texts are equal, which puts them into one.
+    kept = one.join(chosen.groupBy(F.col("component").alias("_c"), F.col("mark").alias("_m")).agg(F.count(F.lit(1)).alias("copies")), (F.col("component") == F.col("_c")) & (F.col("mark") == F.col("_m")))
+    return keep_rows(docs, id_col, text_col, F.xxhash64, written(kept.select("doc_id", "mark", "copies"), "kept"))
 
 
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -89,6 +89,42 @@ def test_directory_doubles_where_full():
     assert exact_dedup.grow_directory({}, 1) == (0, [(0, (1 << 16) - 1, 0)])
 
 
+def test_directory_splits_further_than_it_counts(docs, rows, monkeypatch):
+    assert exact_dedup.directory({0: 9, 5: 1}, 2, 8)[:2] == [(0, 0, 3, 0, 9), (1, 8, 0, 9, 0)]
+    monkeypatch.setattr(exact_dedup, "MAX_DEPTH", 2)
+    log, entries = exact_dedup.build_index(docs, capacity=1)
+    got = entries.collect()
+    assert len(got) == len({low(t) for _, t in rows}) and sum(r["group_size"] for r in got) == len(rows)
+    order = sorted(got, key=lambda r: r["key"] % (1 << 64))
+    assert [r["bucket"] for r in order] == sorted(r["bucket"] for r in got) and len({r["bucket"] for r in got}) > len(got) // 3
+
+
+def test_hot_text_is_dealt_over_owners(spark):
+    rows = spark.range(3000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, "Hot").otherwise(F.col("id").cast("string")).alias("text")).repartition(6)
+    got = by_id(exact_dedup.exact_dedup(rows))
+    assert got[0]["keep_id"] == 2997 and got[0]["group_size"] == 1000 and sum(r["kept"] for r in got.values()) == 2001
+
+
+CLASH = ["_id", "_of", "all", "base", "row", "cand", "mark", "copies", "_x_0", "_x_id", "n", "value", "kept", "component", "fp", "key", "text_sha256", "rank"]
+
+
+def test_kept_rows_and_clashing_names(docs, rows, spark):
+    more = docs.select("doc_id", "text", *[F.lit(c).alias(c) for c in CLASH])
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(10, 40)], "doc_id long, quality long, toxic long")
+    for f in (exact_dedup.keep_one, simhash.keep_one_each, pii.redact, lambda d: quality.keep_good(d, labels)):
+        out = f(more)
+        assert out.columns == more.columns and all(r[c] == c for r in out.select(*CLASH).collect() for c in CLASH)
+        assert f(more.limit(0)).count() == 0
+    for f in (exact_dedup.exact_dedup, simhash.simhash_components, license_scan.license_scan, pii.find_personal_data, passages.repeated_passages, ppm.ppm_scores, ppm.adaptive_scores):
+        assert f(more).count() == f(docs).count()
+    # One row of each text, and of each component, whatever is repeated or null.
+    odd = spark.createDataFrame([(None, "a"), (None, "A"), (None, "b"), (1, "c"), (1, "c"), (1, "C"), (2, "c"), (3, None), (4, ""), (None, "c")], "doc_id long, text string")
+    assert sorted((r["doc_id"] or 0, r["text"] or "") for r in exact_dedup.keep_one(odd).collect()) == [(0, "A"), (0, "b"), (2, "c"), (4, "")]
+    apart = [(r["doc_id"], r["text"]) for r in simhash.keep_one_each(odd).collect()]
+    of = {low(t): i for i, t in enumerate(["a", "b", "c", ""])}
+    assert sorted(of[low(t)] for _, t in apart) == [0, 1, 2, 3] and {i for i, t in apart if low(t) == "c"} == {1} and (3, None) in apart
+
+
 def test_simhash(docs, rows):
     def finger(t):
         w = split(low(t))
@@ -150,6 +186,21 @@ def test_packing(docs, rows):
     assert at == sum(n for (_, n), c in want.items() for _ in range(c)) == sum(stream.values())
 
 
+def test_packing_encodes_like_the_library():
+    rng = random.Random(5)
+    letters = "abcXYZ ÀéñßΣσςİıſKǺ\u0302\u0307 12٣½ '’.,;!?<|>endoftext\t\n\x0b\x1c\u00a0\u2003日本語🙂ﬁǅ'S'LL"
+    odd = ["".join(rng.choice(letters) for _ in range(rng.randrange(60))) for _ in range(3000)]
+    odd += ["<|endoftext|> x<|endoftext|>, <|ENDOFTEXT|>.", "don't CAN'T won'T. it's.", "", "x" * 300_000, prose(rng, 300_000), "Wort, " * 200_000]
+    for name, by_words in (("word_bpe_49k.json", True), ("byte_bpe_50k.json", False)):
+        path = _tokenizer_assets.path(name)
+        tok = Tokenizer.from_file(path)
+        tok.no_truncation(), tok.no_padding()
+        encoder = packing.WordEncoder(path)
+        assert encoder.words == by_words
+        for t, ids in zip(odd, encoder.ids(odd), strict=True):
+            assert np.frombuffer(ids, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids, t[:60]
+
+
 def test_byte_bpe(docs, rows):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     tok = Tokenizer.from_file(path)
@@ -270,6 +321,41 @@ def test_passages(docs, rows):
     assert not clean & spans.keys()
 
 
+def test_near_copies_of_passages_against_brute_force(spark):
+    """Every pair of documents that are alike somewhere is linked, directly or through representatives, and no other."""
+    rng = random.Random(11)
+    fresh = lambda n: [f"w{rng.randrange(5000)}" for _ in range(n)]
+    sources = [fresh(rng.randrange(60, 200)) for _ in range(12)]
+    texts, hot = [], fresh(20)
+    for n in range(240):
+        own = list(rng.choice(sources))
+        for _ in range(rng.randrange(6)):
+            k = rng.randrange(len(own))
+            own[k : k + rng.choice([0, 1, 1, 1])] = fresh(rng.choice([0, 1, 1, 2]))
+        texts.append(" ".join(fresh(rng.randrange(0, 90)) + own + fresh(rng.randrange(0, 90)) + (hot if n % 2 else [])))
+    texts += texts[:10] + [" ".join(fresh(300) + hot) for _ in range(40)]
+    got = passages.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    h, firsts = passages.shingles(passages.Buffer(texts))
+    code = [(h[a:b] >> np.uint64(32)).astype(np.uint32) for a, b in zip(firsts[:-1], firsts[1:], strict=True)]
+    sets = [set(c.tolist()) for c in code]
+    alike = {(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= passages.SHARED and (passages.like_runs(code[i], code[j]) or passages.like_runs(code[j], code[i]))}
+    root = {}
+
+    def find(x):
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    for r in got:
+        i, j = r["doc_id"], r["other_id"]
+        assert i != j and (max(i, j), min(i, j)) in alike
+        assert r["end_word"] - r["start_word"] >= 45 and r["other_end"] <= len(texts[j].split())
+        root[find(i)] = find(j)
+    linked = sum(find(i) == find(j) for i, j in alike)
+    assert len(alike) > 500 and linked >= 0.95 * len(alike)
+    assert {r["doc_id"] for r in got} >= {i for p in alike for i in p} - {i for p in alike if find(p[0]) != find(p[1]) for i in p}
+
+
 def test_compact_windows_hold_every_run_once():
     rng = np.random.default_rng(4)
     h = rng.integers(1, 1 << 60, 300, dtype=np.uint64)
