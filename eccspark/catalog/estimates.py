@@ -4,12 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..experiments import best_at_budget, certified_cover_sizes, compare_all, cover_table, graph_of, records, second_phase_runs, truncated_runs, truth_of
+from ..experiments import best_at_budget, certified_cover_sizes, compare_all, cover_table, graph_of, kappa_bounds, records, second_phase_sweep, truncated_sweep, truth_of
 from ..functions import metrics
-from ..operators import bfs, certify, counters, cover, estimators, exact, sample, sketch, tester
+from ..operators import bfs, certify, counters, cover, estimators, exact, graph, sample, sketch, tester
 from ..plans.runtime import once
 from ..sources.views import table
 from . import sql
+from .graphs import _COMP as COMP
 from .graphs import K, reach_of
 
 QUERIES: dict = {}
@@ -177,25 +178,20 @@ def _direct(spark, d):
 
 
 register("ecc_tester_direct", _direct, f"{_S}, {sql.caps(64)} SELECT id, r::INT AS r, est <= r AS accept FROM est, (VALUES (2), (4)) q(r) WHERE id = 0 OR id = (SELECT count(*) FROM nodes) // 2")
-register("tester_error_profile", lambda spark, d: tester.tester_error_profile(graph_of(spark, d, V), 0, 4, 0.5, 0.1, list(range(10)), tau=64))
-
-
-def _testers(spark, d):
-    g = graph_of(spark, d, V)
-    rows = [(r, tester.diameter_tester(g, r, 0.5), tester.diameter_tester_balls(g, r, 0.25), tester.radius_tester(g, r, 0.5, mode="single")) for r in (2, 8)]
-    return spark.createDataFrame(rows, "r int, diameter boolean, diameter_balls boolean, radius boolean")
-
-
-register("diameter_radius_testers", _testers)
+register(
+    "tester_error_profile",
+    lambda spark, d: tester.tester_error_profile(graph_of(spark, d, V), 0, 4, 0.5, 0.1, list(range(10)), tau=64),
+    f"""WITH RECURSIVE {sql.graph(V)}, draws AS (SELECT seed, ('0x' || substr(md5(seed || ':' || i), 1, 8))::BIGINT % (SELECT count(*) FROM nodes) AS src FROM range(10) s(seed), range({sample.sample_size_tester(0.5, 0.1)}) r(i)),
+    {sql.dist('d1', 'draws')}, ball AS (SELECT src, count(*) FILTER (d <= 3) AS n, min(d) FILTER (id = 0) AS away FROM d1 GROUP BY src)
+    SELECT seed::INT AS seed, bool_and(n >= 64 OR away <= 4) AS accept FROM draws JOIN ball USING (src) GROUP BY seed""",
+)
 
 
 def _sketch(spark, d):
-    import tempfile
-
-    from ..plans.runtime import cut
+    from ..plans.runtime import cut, shared_dir
 
     g = graph_of(spark, d, V)
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.gettempdir()
+    named = shared_dir(spark)
     return cut(sketch.sketch_est(sketch.build_sketch(g, K, 64, f"{named}/sketch-{spark.sparkContext.applicationId}-{g.n}")))
 
 
@@ -218,13 +214,131 @@ register("constant_factor_range", lambda spark, d: metrics.constant_factor_range
 register("edge_traversals", lambda spark, d: spark.createDataFrame([(first_of(spark, d).edge_traversals(),)], "arcs long"), f"{_S} SELECT count(*) AS arcs FROM d1 JOIN arcs ON arcs.s = d1.id")
 
 
-def _runs(spark, d):
-    return once(spark, ("runs", d), lambda: records(spark, second_phase_runs(graph_of(spark, d, V), truth_of(spark, d, V), [4, 16], name=V)))
+def _comp_of(spark, d, view):
+    return once(spark, ("comp", d, view), lambda: estimators.cut(graph.components(graph_of(spark, d, view))))
+
+
+_EACH_DRAW = f"draws AS (SELECT id AS src FROM (SELECT id, row_number() OVER (PARTITION BY comp ORDER BY md5('7:' || label), label) AS rn FROM comp JOIN nodes USING (id)) WHERE rn <= 2), {sql.dist('d1', 'draws')}, est1 AS (SELECT id, max(d) AS est FROM d1 GROUP BY id)"
+for _view in ("conv", "op_95"):
+    register(f"sampled_each_{_view}", lambda spark, d, v=_view: estimators.sampled_each(graph_of(spark, d, v), _comp_of(spark, d, v), 2), f"WITH RECURSIVE {sql.graph(_view)}, {COMP}, {_EACH_DRAW} SELECT id, est FROM est1")
+register(
+    "two_phase_each_conv",
+    lambda spark, d: estimators.two_phase_each(graph_of(spark, d, "conv"), _comp_of(spark, d, "conv"), 2),
+    f"WITH RECURSIVE {sql.graph('conv')}, {COMP}, {_EACH_DRAW}, top_src AS (SELECT id AS src FROM (SELECT id, row_number() OVER (PARTITION BY comp ORDER BY est DESC, id) AS rn FROM est1 JOIN comp USING (id)) WHERE rn <= 2), {sql.second('top_src')} SELECT id, est FROM est2",
+)
+KS = [2**i for i in range(11)]
+TAUS = [4, 16, 64, 256, 1024]
+
+
+def _runs(spark, d, view=V):
+    """k = 1, 2, 4, ... 1024 by prefixes of one draw."""
+    return once(spark, ("runs", d, view), lambda: records(spark, second_phase_sweep(graph_of(spark, d, view), truth_of(spark, d, view), KS, name=view)))
+
+
+def _table(spark, d):
+    """k of 16 and 64 on two graphs, with the least cover size that the runs certify for each graph."""
+    views = (V, "cs_q1")
+    runs = _runs(spark, d, views[0]).union(_runs(spark, d, views[1]))
+    sizes = spark.createDataFrame([(v, graph_of(spark, d, v).n) for v in views], "graph string, n long")
+    return cover_table(runs.where("k in (16, 64)")).join(F.broadcast(kappa_bounds(runs, sizes)), "graph")
 
 
-register("table_cover_runs", lambda spark, d: cover_table(_runs(spark, d)))
 register("runs_second_phase", lambda spark, d: _runs(spark, d).drop("wall_ms"))
-register("median_are", lambda spark, d: metrics.median_are(_runs(spark, d)))
-register("runs_truncated", lambda spark, d: once(spark, ("truns", d), lambda: records(spark, truncated_runs(graph_of(spark, d, "skew_1024"), truth_of(spark, d, "skew_1024"), [4, 32], [16, 128], name="skew_1024"))).drop("wall_ms"))
+register("table_cover_runs", _table)
+register("runs_truncated", lambda spark, d: once(spark, ("truns", d), lambda: records(spark, [r for v in ("skew_1024", "user_hour") for r in truncated_sweep(graph_of(spark, d, v), truth_of(spark, d, v), KS, TAUS, name=v)])).drop("wall_ms"))
 register("best_at_budget", lambda spark, d: best_at_budget(QUERIES["runs_truncated"](spark, d)))
+
+
+def _named(rows, **columns):
+    return rows.select(*[F.lit(v).alias(k) for k, v in columns.items()], *rows.columns)
+
+
+def _union(parts):
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+def _true(view):
+    return f"{sql.exact(view)}, {sql.draws(K)}, {sql.dist('d1', 'draws')}, est1 AS (SELECT id, max(d) AS est FROM d1 GROUP BY id)"
+
+
+GRAPHS = ("sp_q1", "cs_q1", "user_hour")
+_ARES = " UNION ALL ".join(f"(WITH RECURSIVE {_true(v)} {sql.accuracy('est1')})" for v in GRAPHS)
+register("median_are", lambda spark, d: metrics.median_are(_union([_named(metrics.accuracy(first_of(spark, d, v).est, truth_of(spark, d, v)), method="sampled") for v in GRAPHS])), f"SELECT 'sampled' AS method, round(median(are), 6) AS median_are FROM ({_ARES})")
+
+
+def _by_method(spark, d):
+    g = graph_of(spark, d, V)
+    runs = {"sampled": lambda: first_of(spark, d).est, "two_phase": lambda: estimators.two_phase_ecc(g, K, first=first_of(spark, d)).est, "cover": lambda: _phi(spark, d).est}
+    return once(spark, ("by_method", d), lambda: estimators.cut(_union([_named(metrics.accuracy(run(), truth_of(spark, d, V)), method=m) for m, run in runs.items()])))
+
+
+_METHODS = f"""WITH RECURSIVE {_TR}, {sql.top(str(K))}, {sql.second('top_src', 'est_top')}, {sql.signatures()}, {sql.GREEDY}, {sql.second('picks', 'est_cov')}, acc AS (
+    SELECT 'sampled' AS method, * FROM ({sql.accuracy('est1')}) UNION ALL SELECT 'two_phase', * FROM ({sql.accuracy('est_top')}) UNION ALL SELECT 'cover', * FROM ({sql.accuracy('est_cov')}))"""
+register("are_by_method", lambda spark, d: _by_method(spark, d).select("method", "are"), f"{_METHODS} SELECT method, are FROM acc")
+register("correct_ratio_by_method", lambda spark, d: _by_method(spark, d).select("method", "cr"), f"{_METHODS} SELECT method, cr FROM acc")
+register(
+    "bfs_calls_by_method",
+    lambda spark, d: spark.createDataFrame([("sampled", K), ("two_phase", 2 * K), ("two_phase_phi", K + len(_phi(spark, d).second)), ("cover", _phi(spark, d).bfs_calls), ("cover_full", 2 * K)], "method string, calls long"),
+    f"{_C}, phi AS (SELECT count(*) AS n FROM picks) SELECT 'sampled' AS method, {K} AS calls UNION ALL SELECT 'two_phase', {2 * K} UNION ALL SELECT 'two_phase_phi', {K} + n FROM phi UNION ALL SELECT 'cover', {K} + n FROM phi UNION ALL SELECT 'cover_full', {2 * K}",
+)
+
+
+def _arcs_by_k(spark, d):
+    g = graph_of(spark, d, V)
+    drawn = sample.draw_ids(g.n, K, 7)
+    reach, number = reach_of(spark, d), {src: s for s, src in enumerate(dict.fromkeys(drawn))}
+    sums = [F.sum(F.col("deg") * F.bit_count(F.col("mask").bitwiseAND(F.lit(sum(1 << number[s] for s in set(drawn[:k])))))).alias(str(k)) for k in (1, 2, 4, 8, 16)]
+    one = reach.rows.join(g.nodes.select("id", "deg"), "id").agg(*sums)
+    return one.select(F.explode(F.create_map(*[x for k in (1, 2, 4, 8, 16) for x in (F.lit(k), F.col(str(k)))])).alias("k", "arcs"))
+
+
+register("edge_traversals_by_k", _arcs_by_k, f"{_S}, least_k AS (SELECT src, min(draw) AS since FROM draws GROUP BY src) SELECT k::INT AS k, count(*) AS arcs FROM (VALUES (1), (2), (4), (8), (16)) q(k) JOIN least_k ON since < k JOIN d1 USING (src) JOIN arcs ON arcs.s = d1.id GROUP BY k")
+register(
+    "table_truncated_runs",
+    lambda spark, d: _union([_named(metrics.accuracy(estimators.truncated_ecc(graph_of(spark, d, V), K, tau=t).est, truth_of(spark, d, V)), tau=t) for t in (4, 64, 256)]),
+    " UNION ALL ".join(f"(WITH RECURSIVE {_TR}, {sql.caps(t)} SELECT {t} AS tau, * FROM ({sql.accuracy('est')}))" for t in (4, 64, 256)),
+)
+_DELTAS = (0.0, 0.1, 0.25, 0.5)
+
+
+def _by_delta(spark, d):
+    runs = {x: estimators.cover_ecc(graph_of(spark, d, V), K, delta=x, first=first_of(spark, d)) for x in _DELTAS}
+    return _union([_named(metrics.approx_ok_ratio(r.est, truth_of(spark, d, V), x), delta=x, phi=len(r.second)) for x, r in runs.items()])
+
+
+register(
+    "cover_by_delta",
+    _by_delta,
+    " UNION ALL ".join(
+        f"(WITH RECURSIVE {_TR}, {sql.signatures(x)}, {sql.GREEDY}, {sql.second('picks')} SELECT {x}::DOUBLE AS delta, (SELECT count(*) FROM picks)::INT AS phi, round(count(*) FILTER (e <= {1 + x} * est + 1e-9 AND est <= e) / count(*), 6) AS ok FROM est2 JOIN ecc USING (id))"
+        for x in _DELTAS
+    ),
+)
+# Testers: the direct one accepts where the estimate from the same sources is at most r.
+_ETA_K = sample.sample_size_tester(0.5, 1 / 3)
+_TAU = sample.ball_cutoff(0.5)[1]
+_ALL_DRAWS = f"draws AS (SELECT i AS draw, ('0x' || substr(md5('7:' || i), 1, 8))::BIGINT % n AS src FROM (SELECT count(*) AS n FROM nodes), unnest(range(ceil(6 * ln(n) / 0.5)::BIGINT)) r(i))"
+_ONE = f"(WITH RECURSIVE {sql.sampled(V, _ETA_K)}, {sql.caps(_TAU)} SELECT"
+_EACH = f"(WITH RECURSIVE {sql.graph(V)}, {_ALL_DRAWS}, {sql.dist('d1', 'draws')}, {sql.caps(_TAU)} SELECT"
+_RS = "(VALUES (2), (4), (8)) q(r)"
+
+
+def _verdicts(test):
+    def run(spark, d):
+        g = graph_of(spark, d, V)
+        return spark.createDataFrame([(mode, r, test(g, r, 0.5, mode=mode)) for mode in ("single", "all") for r in (2, 4, 8)], "mode string, r int, accept boolean")
+
+    return run
+
+
+register("diameter_tester", _verdicts(tester.diameter_tester), f"{_ONE} 'single' AS mode, r::INT AS r, est <= r AS accept FROM est, {_RS} WHERE id = 0) UNION ALL {_EACH} 'all' AS mode, r::INT AS r, max(est) <= r AS accept FROM est, {_RS} GROUP BY r)")
+register("radius_tester", _verdicts(tester.radius_tester), f"{_ONE} 'single' AS mode, r::INT AS r, est <= 2 * r AS accept FROM est, {_RS} WHERE id = 0) UNION ALL {_EACH} 'all' AS mode, r::INT AS r, min(est) <= r AS accept FROM est, {_RS} GROUP BY r)")
+register(
+    "diameter_tester_balls",
+    lambda spark, d: spark.createDataFrame([(r, tester.diameter_tester_balls(graph_of(spark, d, V), r, 0.25)) for r in (1, 2, 8)], "r int, accept boolean"),
+    f"WITH RECURSIVE {sql.sampled(V, 9)} SELECT r::INT AS r, bool_and(n >= least(4, (SELECT count(*) FROM nodes))) AS accept FROM (SELECT r, src, count(*) FILTER (d <= r) AS n FROM d1, (VALUES (1), (2), (8)) q(r) GROUP BY r, src) GROUP BY r",
+)
 register("compare_all_methods", lambda spark, d: compare_all(spark, graph_of(spark, d, "page_link", largest=True), truth_of(spark, d, "page_link", largest=True), 4, name="page_link").drop("wall_ms"))

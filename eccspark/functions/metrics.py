@@ -7,14 +7,17 @@ from pyspark.sql import functions as F
 
 
 def paired(est: DataFrame, ecc: DataFrame) -> DataFrame:
-    """e, est, n: how many nodes have each pair; sums over these do not depend on the order of rows."""
-    return est.join(ecc, "id").groupBy("e", "est").agg(F.count(F.lit(1)).alias("n"))
+    """e, est, n: how many nodes have each pair; sums over these do not depend on the order of rows.
+
+    Every node of ecc counts: one without an estimate has est null, is not exact and has an error of one.
+    """
+    return ecc.join(est, "id", "left").groupBy("e", "est").agg(F.count(F.lit(1)).alias("n"))
 
 
 def accuracy(est: DataFrame, ecc: DataFrame) -> DataFrame:
     """cr (share exact) and are (mean relative error over nodes with e > 0), rounded to 6 digits."""
     n = F.col("n")
-    error = F.abs(F.col("e") - F.col("est")) / F.col("e")
+    error = F.abs(F.col("e") - F.coalesce("est", F.lit(0))) / F.col("e")
     return paired(est, ecc).agg(
         F.round(F.sum(F.when(F.col("e") == F.col("est"), n).otherwise(0)) / F.sum(n), 6).alias("cr"),
         F.round(F.sum(F.when(F.col("e") > 0, error * n).otherwise(0)) / F.sum(F.when(F.col("e") > 0, n)), 6).alias("are"),

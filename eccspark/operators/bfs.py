@@ -19,10 +19,20 @@ from .graph import Graph
 
 #: Sources in a word; the sign bit stays free.
 WORD = 63
-#: Levels after which a search gives up rather than run one job a level for ever.
+#: Levels after which a search without a limit of its own raises an error rather than run one job a level for ever.
 MAX_LEVEL = 10_000
 
 
+def _limit(max_level: int | None) -> int:
+    return MAX_LEVEL if max_level is None else max_level
+
+
+def _end(level: int, max_level: int | None) -> None:
+    """Refuse a search that has not ended; one that was asked for so many levels is complete."""
+    if max_level is None and level >= MAX_LEVEL:
+        raise RuntimeError(f"the search has not ended after {MAX_LEVEL} levels")
+
+
 @dataclass
 class Reach:
     """rows (id, word, level, mask); sources in order of their number; per source its level counts and, when truncated,
@@ -74,7 +84,7 @@ def unpack(rows: DataFrame) -> DataFrame:
     return rows.select(F.explode(F.transform(bits_of(), lambda b: F.col("word") * WORD + b)).alias("num"), "id", "level")
 
 
-def bfs_bits(g: Graph, sources: list[int], max_level: int = MAX_LEVEL, tau: float | None = None, halt: str = "finish", counted: bool = False) -> Reach:
+def bfs_bits(g: Graph, sources: list[int], max_level: int | None = None, tau: float | None = None, halt: str = "finish", counted: bool = False) -> Reach:
     """Searches from all sources.  With ``tau`` a source stops when its ball has that many nodes: after finishing
     that level (halt 'finish', cap one more) or without regard to the rest of it ('early', cap the level itself).
     Level counts of each source are kept if counted or truncated: as many rows as sources come to the driver a level."""
@@ -88,7 +98,7 @@ def bfs_bits(g: Graph, sources: list[int], max_level: int = MAX_LEVEL, tau: floa
     if tau is not None and tau <= 1:
         live, out.caps = {}, dict.fromkeys(range(len(sources)), 0 if halt == "early" else 1)
     back, level = None, 0
-    while level < max_level and (tau is None or any(live.values())):
+    while level < _limit(max_level) and (tau is None or any(live.values())):
         send = F.col("mask") if tau is None else F.col("mask").bitwiseAND(_by_word(live))
         new = cut(_step(g, front, back, send))
         if new.isEmpty():
@@ -105,16 +115,31 @@ def bfs_bits(g: Graph, sources: list[int], max_level: int = MAX_LEVEL, tau: floa
                     out.caps[s] = level if halt == "early" else level + 1
                     live[s // WORD] &= ~(1 << s % WORD)
         front, back = new, front
+        _end(level, max_level)
     out.levels = level
     out.rows = reduce(DataFrame.union, levels).select("id", "word", "level", "mask")
     return out
 
 
-def bfs_rows(g: Graph, sources: DataFrame, max_level: int = MAX_LEVEL) -> DataFrame:
+def search(g: Graph, front: DataFrame) -> Reach:
+    """Full searches from a seeded front (id, word, mask), whose sources the driver need not know."""
+    levels, back, level = [front.withColumn("level", F.lit(0))], None, 0
+    while True:
+        new = cut(_step(g, front, back, F.col("mask")))
+        if new.isEmpty():
+            break
+        level += 1
+        _end(level, None)
+        levels.append(new.withColumn("level", F.lit(level)))
+        front, back = new, front
+    return Reach(reduce(DataFrame.union, levels).select("id", "word", "level", "mask"), [], levels=level)
+
+
+def bfs_rows(g: Graph, sources: DataFrame, max_level: int | None = None) -> DataFrame:
     """src, id, d: one row for each source and node it reaches, by joins on rows."""
     front = cut(sources.select("src").distinct().select("src", F.col("src").alias("id")))
     back, levels, level = None, [front.withColumn("d", F.lit(0))], 0
-    while level < max_level:
+    while level < _limit(max_level):
         arcs = g.arcs.select(F.col("src").alias("_at"), F.col("dst"))
         sent = front.join(arcs, F.col("id") == F.col("_at")).select("src", F.col("dst").alias("id")).distinct()
         known = front if back is None else front.union(back)
@@ -124,6 +149,7 @@ def bfs_rows(g: Graph, sources: DataFrame, max_level: int = MAX_LEVEL) -> DataFr
         level += 1
         levels.append(new.withColumn("d", F.lit(level)))
         front, back = new, front
+        _end(level, max_level)
     return reduce(DataFrame.union, levels).select("src", "id", "d")
 
 
@@ -152,9 +178,10 @@ def parents(g: Graph, dist: DataFrame) -> DataFrame:
     return dist.join(up, (F.col("src") == F.col("_s")) & (F.col("id") == F.col("_to")) & (F.col("d") == F.col("_d")), "left").select("src", "id", "d", "parent")
 
 
-def edge_traversals(g: Graph, reach: Reach) -> int:
-    """Arcs scanned: the degree of every node once for each source that expands it."""
-    expanded = reach.rows
+def edge_traversals(g: Graph, reach: Reach, below: int | None = None) -> int:
+    """Arcs scanned: the degree of every node once for each source that expands it; nodes from level ``below`` on are
+    not expanded."""
+    expanded = reach.rows if below is None else reach.rows.where(F.col("level") < below)
     if reach.caps:
         stop: dict[tuple[int, int], int] = {}
         for s, counts in enumerate(reach.level_counts):

@@ -14,8 +14,13 @@ from .estimators import EccResult
 from .graph import Graph
 
 
-def realised_pairs(g: Graph, delta: float = 0.0) -> DataFrame:
-    """set_id, elem: node set_id realises the eccentricity of elem, within a factor 1 + delta."""
+def realised_pairs(g: Graph, delta: float = 0.0, limit: int = 100_000) -> DataFrame:
+    """set_id, elem: node set_id realises the eccentricity of elem, within a factor 1 + delta.
+
+    Searches from every node, so it refuses graphs of more than ``limit`` nodes.
+    """
+    if g.n > limit:
+        raise ValueError(f"{g.n} nodes are too many to search from each")
     dist = cut(distances(bfs_bits(g, list(range(g.n)))))
     ecc = dist.groupBy(F.col("src").alias("elem")).agg(F.max("d").alias("e"))
     return dist.join(ecc, F.col("src") == F.col("elem")).where(F.col("e") <= F.lit(1 + delta) * F.col("d") + 1e-9).select(F.col("id").alias("set_id"), "elem")
@@ -47,7 +52,7 @@ def eccentric_cover_exact(g: Graph, delta: float = 0.0, limit: int = 24) -> int:
 
 def certify_cover_size(result: EccResult, ecc: DataFrame) -> int:
     """Nodes the run has wrong, plus its sources: a cover of that size exists."""
-    wrong = result.est.join(ecc, "id").agg(F.count_if(F.col("est") != F.col("e"))).first()[0]
+    wrong = ecc.join(result.est, "id", "left").agg(F.count_if(~F.col("est").eqNullSafe(F.col("e")))).first()[0]
     return wrong + len({*result.sources, *result.second})
 
 

@@ -50,6 +50,8 @@ def counter_ecc(g: Graph, kind: str = "fm", registers: int = 4, quantile: float
             break
         history.append(moved)
         last = cut(now)
+    else:
+        raise RuntimeError(f"counters still change after {max_level} levels")
     rows = history[0]
     for h in history[1:]:
         rows = rows.union(h)

@@ -95,9 +95,17 @@ def _greedy_local(sets: list[tuple[int, tuple[int, ...]]], words: int) -> list[t
     return picks
 
 
-def greedy_full(groups: DataFrame, words: int, k: int) -> list[int]:
-    """k picks at most: after each complete cover the greedy starts again on all elements among the nodes not yet used."""
-    rows = [(list(r["ids"]), tuple(r["sig"])) for r in cut(groups).toLocalIterator()]
+def greedy_full(groups: DataFrame, words: int, k: int, driver_words: int = DRIVER_WORDS) -> list[int]:
+    """k picks at most: after each complete cover the greedy starts again on all elements among the nodes not yet used.
+
+    Patterns come to the driver with up to k ids each, if these and their words are within ``driver_words``; beyond, each pick is a round
+    over the table.
+    """
+    groups = cut(groups)
+    held = groups.agg(F.sum(F.lit(words) + F.size("ids"))).first()[0] or 0
+    if held > driver_words:
+        return _greedy_full_rounds(groups, words, k)
+    rows = [(list(r["ids"]), tuple(r["sig"])) for r in groups.toLocalIterator()]
     picks: list[int] = []
     while len(picks) < k:
         left = [(ids[0], sig) for ids, sig in rows if ids]
@@ -110,6 +118,27 @@ def greedy_full(groups: DataFrame, words: int, k: int) -> list[int]:
     return picks
 
 
+def _greedy_full_rounds(groups: DataFrame, words: int, k: int) -> list[int]:
+    """greedy_full with one round over the patterns a pick; the driver holds the picks alone."""
+    picks: list[int] = []
+    unc: list[int] = []
+    while len(picks) < k:
+        # A pattern's next id is the first that is not yet taken; ids are sorted.
+        free = groups.select("sig", F.filter("ids", lambda i: ~i.isin(picks)).alias("ids")) if picks else groups.select("sig", "ids")
+        free = free.where(F.size("ids") > 0)
+        if not any(unc):
+            unc = _union_of(free, words)
+            if not any(unc):
+                break
+        best = free.select(_gain(unc).alias("gain"), F.get("ids", F.lit(0)).alias("id"), "sig").orderBy(F.desc("gain"), "id").first()
+        if best is None or best["gain"] == 0:
+            unc = []
+            continue
+        picks.append(best["id"])
+        unc = [u & ~s for u, s in zip(unc, best["sig"], strict=True)]
+    return picks
+
+
 def greedy_set_cover(incidence: DataFrame, elem: str, of: str) -> DataFrame:
     """pick_no, set_id, gain, covered_total for any two-column table; ties by set id.  One round a pick; the uncovered
     rows shrink with each."""

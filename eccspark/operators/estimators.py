@@ -8,10 +8,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.runtime import cut
-from .bfs import WORD, Reach, bfs_bits, edge_traversals
+from .bfs import WORD, Reach, bfs_bits, edge_traversals, search
 from .cover import greedy, greedy_full, signature_groups, signatures
 from .graph import Graph
-from .sample import ball_cutoff, draw_ids, draw_sources, sample_size_truncated
+from .sample import ball_cutoff, draw_ids, draw_per_component, draw_sources, sample_size_truncated
 
 
 @dataclass
@@ -43,6 +43,11 @@ def farthest(*reaches: Reach) -> DataFrame:
     return rows.groupBy("id").agg(F.max("level").alias("est"))
 
 
+def of_all(g: Graph, est: DataFrame) -> DataFrame:
+    """The estimates with a row for every node: null where no source reaches it, in a graph of several components."""
+    return g.nodes.select(F.col("id").alias("_id")).join(est, F.col("_id") == F.col("id"), "left").select(F.col("_id").alias("id"), "est")
+
+
 def _distinct(sources: list[int]) -> list[int]:
     return list(dict.fromkeys(sources))
 
@@ -51,7 +56,7 @@ def sampled_ecc(g: Graph, k: int, seed: int | str = 7, replace: bool = True) ->
     """Farthest of k drawn sources."""
     drawn = draw(g, k, seed, replace)
     reach = bfs_bits(g, _distinct(drawn))
-    return EccResult(cut(farthest(reach)), drawn, [], k, [reach], g)
+    return EccResult(cut(of_all(g, farthest(reach))), drawn, [], k, [reach], g)
 
 
 def top_periphery(est: DataFrame, k: int) -> list[int]:
@@ -155,6 +160,30 @@ def est_by_small_balls(g: Graph, dist: DataFrame, profile: DataFrame, tau: float
     return worst.groupBy("id").agg(F.greatest(F.lit(1), F.max("need")).alias("est"))
 
 
+def _searched(g: Graph, seeds: DataFrame) -> DataFrame:
+    """id, est: the farthest of the sources (id, num) of the node's own component.  Sources of different components share numbers, so
+    the words of a row do not grow with the number of components."""
+    rows = seeds.select("id", F.floor(F.col("num") / WORD).cast("int").alias("word"), F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("num") % WORD).cast("int")).alias("mask"))
+    front = cut(rows.groupBy("id", "word").agg(F.bit_or("mask").alias("mask")))
+    return farthest(search(g, front))
+
+
+def sampled_each(g: Graph, comp: DataFrame, k: int, seed: int | str = 7) -> DataFrame:
+    """id, est: sampled by component (id, comp): in each, the k nodes first by md5 of 'seed:label' are sources."""
+    drawn = draw_per_component(g, comp, k, seed).select(F.col("src").alias("id"), F.col("draw").alias("num"))
+    return cut(of_all(g, _searched(g, drawn)))
+
+
+def two_phase_each(g: Graph, comp: DataFrame, k: int, seed: int | str = 7) -> DataFrame:
+    """id, est: in each component, its k nodes of largest sampled estimate (ties by id) are sources too."""
+    from pyspark.sql import Window
+
+    first = sampled_each(g, comp, k, seed)
+    place = F.row_number().over(Window.partitionBy("comp").orderBy(F.desc("est"), "id")) - 1
+    top = first.join(comp.select(F.col("id").alias("_c"), "comp"), F.col("id") == F.col("_c")).withColumn("num", place).where(F.col("num") < k).select("id", "num")
+    return cut(first.union(_searched(g, top)).groupBy("id").agg(F.max("est").alias("est")))
+
+
 def merge_estimates(a: DataFrame, b: DataFrame) -> DataFrame:
     """More sources can only raise an estimate of a fixed graph, so results merge by the larger."""
     return a.union(b).groupBy("id").agg(F.max("est").alias("est"))

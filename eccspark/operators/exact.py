@@ -56,6 +56,8 @@ def exact_bounds(g: Graph, max_rounds: int = 10_000, batch: int = WORD * 32) ->
         state = cut(joined.select("id", "deg", F.greatest("lo", "low").alias("lo"), F.least("hi", "high").alias("hi")))
         searches += len(picks)
         rounds += 1
+    if not state.where("lo < hi").isEmpty():
+        raise RuntimeError(f"the bounds have not met after {max_rounds} rounds")
     return state.select("id", F.col("lo").alias("e")), searches
 
 

@@ -21,11 +21,18 @@ class Graph:
     m: int
 
 
-def dense_ids(labels: DataFrame, slices: int = 64) -> DataFrame:
+#: Labels of a slice that one task numbers.
+SLICE = 1_000_000
+
+
+def dense_ids(labels: DataFrame, slices: int | None = None) -> DataFrame:
     """id, label: ranks of the labels in byte order from 0.
 
     Labels are dealt by range; each range is numbered by itself and the ranges' counts, one row each, give its start.
     """
+    if slices is None:
+        labels = cut(labels)
+        slices = max(64, -(-labels.count() // SLICE))
     ranged = cut(labels.repartitionByRange(slices, "label").select("label", F.spark_partition_id().alias("part")))
     counts = ranged.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()  # one row for each of the slices
     starts, total = {}, 0

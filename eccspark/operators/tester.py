@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.runtime import cut
-from .bfs import bfs_bits, distances, unpack
+from .bfs import bfs_bits, distances, edge_traversals, unpack
 from .estimators import _distinct, truncated_ecc
 from .graph import Graph
 from .sample import ball_cutoff, draw_ids, sample_size_tester, sample_size_truncated
@@ -39,7 +39,8 @@ def ecc_tester(g: Graph, v: int, r: int, eps: float, eta: float = 1 / 3, seed: i
     last = rows.where(F.col("level") == r - 1)
     beside = {x["num"] for x in last.join(g.arcs.where(F.col("src") == v).select(F.col("dst").alias("id")), "id", "left_semi").select("num").distinct().collect()}
     against = [s for s in small if s not in inside and s not in beside]
-    neighbors = reach.rows.where(F.col("level") < max(r - 1, 0)).join(g.nodes.select("id", "deg"), "id").agg(F.sum(F.col("deg") * F.bit_count("mask"))).first()[0] or 0
+    # A source whose ball is large has stopped: its last level asked for no neighbours.
+    neighbors = edge_traversals(g, reach, max(r - 1, 0))
     adjacency = sum(reach.level_counts[s][r - 1] for s in small if s not in inside and len(reach.level_counts[s]) == r)
     return Verdict(not against, drawn[against[0]] if against else None, neighbors, adjacency)
 
@@ -107,12 +108,16 @@ def closeness_violations(dist: DataFrame, est: DataFrame, n: int, eps: float) ->
     return far.where(F.col("far_n") > eps * n)
 
 
-def repair_edges(g: Graph, v: int, r: int, eps: float, seed: int | str = 7) -> DataFrame:
-    """src, dst: edges from v that bring e(v) to r where (r-1)-balls outside v's r-ball are small only for few nodes.
+def repair_edges(g: Graph, v: int, r: int, eps: float, seed: int | str = 7, limit: int = 100_000) -> DataFrame:
+    """For graphs of at most ``limit`` nodes: it searches from all of them.
+
+    src, dst: edges from v that bring e(v) to r where (r-1)-balls outside v's r-ball are small only for few nodes.
 
     Joined are a random set that meets most large balls (each node with probability 1/t), the nodes whose large ball it
     misses, and the nodes with a small ball that are not near v.
     """
+    if g.n > limit:
+        raise ValueError(f"{g.n} nodes are too many to search from each")
     t, tau = ball_cutoff(eps)
     chance = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.col("label"))), 1, 8), 16, 10).cast("long") % t == 0
     hit = cut(g.nodes.where(chance).select("id"))
