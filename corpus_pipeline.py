@@ -34,10 +34,10 @@ def private_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """What is left, packed into sequences."""
+    """What is left, packed into sequences: a row for each piece, with its token ids (little-endian, four bytes each)."""
     from eccspark import _tokenizer_assets
 
-    return pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return pack(docs, _tokenizer_assets.path("word_bpe_49k.json"), with_ids=True)
 
 
 STAGES = [
