@@ -1,13 +1,15 @@
 """License scans by ordered signature rules.
 
 A rule is a regular expression with a priority, a label and the keywords of which a text must hold all before the
-expression is tried; one automaton finds all keywords in a single pass.  Detections are taken by priority, then
-length, then place; one that lies inside a detection already taken is suppressed.
+expression is tried; one automaton finds all keywords in a single pass.  Rules see a text whose runs of white space, with the
+comment marks that begin a line, are one space each, so a notice may be wrapped; spans are those of the text as it stands.
+Detections are taken by priority, then length, then place; one that lies inside a detection already taken is suppressed.
 """
 
 from __future__ import annotations
 
 import re
+from bisect import bisect_right, insort
 from typing import NamedTuple
 
 import pyarrow as pa
@@ -76,6 +78,40 @@ SINGLE = [
     (70, "isc", ("permission to use, copy",), r"permission to use, copy, modify,? and(?:/or)? distribute this software for any purpose"),
     (70, "zlib", ("in no event will the authors",), r"this software is provided 'as-is', without any express or implied warranty\. in no event will the authors"),
     (70, "unlicense", ("unencumbered software",), r"this is free and unencumbered software released into the public domain"),
+    (72, "gpl", ("this program is free software",), r"this program is free software[;:,]? you can redistribute it and/or modify it under the terms of the gnu general public licen[cs]e"),
+    (72, "lgpl", ("this library is free software",), r"this library is free software[;:,]? you can redistribute it and/or modify it under the terms of the gnu (?:lesser|library) general public licen[cs]e"),
+    (72, "gpl", ("received a copy of the gnu",), r"received a copy of the gnu general public licen[cs]e"),
+    (72, "lgpl", ("received a copy of the gnu",), r"received a copy of the gnu (?:lesser|library) general public licen[cs]e"),
+    (72, "agpl", ("received a copy of the gnu",), r"received a copy of the gnu affero general public licen[cs]e"),
+    (74, "gpl-2.0-or-later", ("any later version", "version 2"), r"general public licen[cs]e as published by the free software foundation[;,] either version 2 of the licen[cs]e, or \(at your option\) any later version"),
+    (74, "gpl-3.0-or-later", ("any later version", "version 3"), r"general public licen[cs]e as published by the free software foundation[;,] either version 3 of the licen[cs]e, or \(at your option\) any later version"),
+    (74, "mpl-2.0", ("this source code form",), r"this source code form is subject to the terms of the mozilla public licen[cs]e, v\. 2\.0"),
+    (72, "mpl", ("contents of this file are subject",), r"the contents of this file are subject to the mozilla public licen[cs]e"),
+    (72, "cddl", ("contents of this file are subject",), r"the contents of this file are subject to the terms of the common development and distribution licen[cs]e"),
+    (72, "epl", ("accompanying materials",), r"this program and the accompanying materials are made available under the terms of the eclipse public licen[cs]e"),
+    (72, "bsd-3-clause", ("neither the name of", "endorse or promote"), r"neither the name of [^.]{1,200}? nor the names of its contributors may be used to endorse or promote"),
+    (73, "bsd-4-clause", ("all advertising materials",), r"all advertising materials mentioning features or use of this software must display"),
+    (72, "bsl-1.0", ("any person or organization",), r"permission is hereby granted,? free of charge,? to any person or organization obtaining a copy of the software and accompanying documentation"),
+    (70, "zlib", ("altered source versions",), r"altered source versions must be plainly marked as such"),
+    (70, "unlicense", ("anyone is free to copy",), r"anyone is free to copy, modify, publish, use, compile, sell,? or distribute this software"),
+    (70, "cc0", ("extent possible under law",), r"to the extent possible under law, [^.]{1,200}? waived all copyright"),
+    (70, "apache-1.1", ("developed by the apache",), r"includes software developed by the apache software foundation"),
+    (70, "openssl", ("developed by the openssl",), r"includes software developed by the openssl project"),
+    (70, "php", ("includes php",), r"this product includes php software"),
+    (70, "json", ("good, not evil",), r"the software shall be used for good, not evil"),
+    (70, "perl", ("as perl itself",), r"under the same terms as perl itself"),
+    (70, "beerware", ("beer",), r"\bbeer-?ware licen[cs]e\b"),
+    (70, "npl", ("netscape public",), r"\bnetscape public licen[cs]e\b"),
+    (55, "eula", ("license agreement",), r"\bend[- ]user license agreement\b"),
+    (55, "research-only", ("only",), r"\bfor (?:research|academic|educational)(?: and (?:research|academic|educational))? (?:use|purposes) only\b"),
+    (55, "noncommercial", ("commercial use",), r"\bfor (?:personal and )?non-?commercial use only\b"),
+    (52, "proprietary", ("rights not expressly granted",), r"\brights not expressly granted\b"),
+    (35, "warranty-disclaimer", ("without warranty of any kind",), r"\bthe software is provided [\"'“]?as is[\"'”]?, without warranty of any kind"),
+    (35, "warranty-disclaimer", ("copyright holders and contributors",), r"\bthis software is provided by the copyright holders and contributors [\"'“]?as is"),
+    (35, "warranty-disclaimer", ("implied warranty of",), r"\bwithout even the implied warranty of merchantability or fitness\b"),
+    (20, "license-mention", ("licensed under",), r"\b(?:dual|tri)[- ]?licensed under\b"),
+    (15, "license-reference", ("full text of the license",), r"\bthe full text of the license\b"),
+    (15, "license-reference", ("copying",), r"\bcopying\.(?:txt|lesser|lib)\b"),
     (65, "cc0", ("cc0",), r"\bcc0(?:[- ]1\.0)?\b"),
     (60, "public-domain", ("public domain",), r"\b(?:released|placed|dedicated)? ?(?:in|into|to) the public domain\b"),
     (50, "proprietary", ("all rights reserved",), r"\ball rights reserved\b"),
@@ -87,6 +123,11 @@ SINGLE = [
     (15, "license-reference", ("license.txt",), r"\blicense\.txt\b"),
     (15, "license-reference", ("license.md",), r"\blicense\.md\b"),
 ]
+# Short names that stand for nothing else, so they count without a version.
+SHORT = ["gpl", "lgpl", "agpl", "gfdl", "mpl", "epl", "cddl", "eupl", "wtfpl", "cecill", "openrail"]
+#: White space that is not one plain space, and the comment marks of a line's beginning.
+GAP = re.compile(r"\s\s+|[^\S ]")
+LEAD = re.compile(r"(?:(?:/?\*+/?|//+|#+|;+|--+|%+|<!--)\s+)*")
 
 
 class Rule(NamedTuple):
@@ -121,9 +162,23 @@ def rules() -> list[Rule]:
             out.append(Rule(86, tag, ("cc-",), rf"\bcc-{form}-{number}\b"))
             out.append(Rule(88, tag, ("creative commons",), rf"\bcreative commons {spoken} {number}\b"))
             out.append(Rule(87, tag, ("creativecommons.org",), rf"creativecommons\.org/licenses/{form}/{number}"))
+    out += [Rule(25, name, (name,), rf"\b{name}\b") for name in SHORT]
     return sorted(out, key=lambda r: (-r.priority, r.label, r.pattern))
 
 
+def flattened(text: str) -> tuple[str, list[int], list[int]]:
+    """The text with one space for each gap, and where the stretches between gaps begin: in it, and in the text given."""
+    parts, new, old, length, at = [], [0], [0], 0, 0
+    while gap := GAP.search(text, at):
+        end = LEAD.match(text, gap.end()).end() if "\n" in gap[0] else gap.end()
+        parts += (text[at : gap.start()], " ")
+        length += gap.start() - at + 1
+        at = end
+        new.append(length)
+        old.append(at)
+    return "".join([*parts, text[at:]]), new, old
+
+
 class Scanner:
     def __init__(self) -> None:
         import ahocorasick
@@ -138,17 +193,21 @@ class Scanner:
 
     def detections(self, lower: str) -> list[tuple[int, int, int, str]]:
         """(start, end, priority, label) of what is left after suppression, in order of place."""
-        held = {k for _, k in self.automaton.iter(lower)}
+        flat, new, old = flattened(lower)
+        held = {k for _, k in self.automaton.iter(flat)}
         if not held:
             return []
+
+        def place(i: int) -> int:
+            k = bisect_right(new, i) - 1
+            return old[k] + i - new[k]
+
         found = []
         for rule, pattern in zip(self.rules, self.patterns, strict=True):
             if held.issuperset(rule.keywords):
-                found += [(m.start(), m.end(), rule.priority, rule.label) for m in pattern.finditer(lower)]
+                found += [(place(m.start()), place(m.end() - 1) + 1, rule.priority, rule.label) for m in pattern.finditer(flat)]
         taken: list[tuple[int, int, int, str]] = []
         ends: list[tuple[int, int]] = []  # of taken spans: by start, with the furthest end so far, none inside another
-        from bisect import bisect_right, insort
-
         for d in sorted(set(found), key=lambda d: (-d[2], d[0] - d[1], d[0], d[3])):
             at = bisect_right(ends, (d[0], 1 << 62))
             if at and ends[at - 1][1] >= d[1]:

@@ -230,6 +230,21 @@ def test_license_scan(docs, rows):
     assert [x["label"] for x in scan("GNU Lesser General Public License, version 2.1")["spans"]] == ["lgpl-2.1"]
 
 
+def test_licenses_in_wrapped_notices():
+    scan = license_scan.Scanner().scan
+    text = "x\n/*\n * Licensed  under the\tApache\n * License,\n *\n * Version 2.0\n */ int a;  // not\n// proprietary and\n// confidential\n\n"
+    kept = {x["label"]: text[x["start"] : x["end"]] for x in scan(text)["spans"]}
+    assert kept["apache-2.0"] == "Licensed  under the\tApache\n * License,\n *\n * Version 2.0"
+    assert kept["proprietary"] == "proprietary and\n// confidential"
+    assert scan("covered by the LGPL")["labels"] == "lgpl" and scan("a mplx thing")["labels"] == ""
+    own = "This program is free software; you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by the\nFree Software Foundation; either version 2 of the License, or (at your\noption) any later version."
+    assert {"gpl", "gpl-2.0-or-later"} <= set(scan(own)["labels"].split(","))
+    for some in ("", " ", "\n", "\n\n * ", "a\u00a0b", "#\n#\n# x", "a \r\n b", text, "  ** lead"):
+        flat, new, old = license_scan.flattened(some)
+        assert not re.search(r"[^\S ]", flat)
+        assert all(flat[n : m - 1] == some[o : o + m - n - 1] for n, m, o in zip(new, [*new[1:], len(flat) + 1], old, strict=True))
+
+
 def test_quality(docs, rows, spark):
     labels = spark.createDataFrame([(i, 1, 0) for i in range(10, 40)] + [(i, 0, 0) for i in range(60, 66)], "doc_id long, quality long, toxic long")
     got = by_id(quality.quality_rules(docs, labels))
