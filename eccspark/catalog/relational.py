@@ -88,10 +88,19 @@ register(
     "SELECT l_suppkey, bit_count(bit_or(1::BIGINT << (l_partkey % 60)::INT))::INT AS n FROM lineitem GROUP BY l_suppkey",
 )
 # Windows
+def _rank_degrees(spark, d):
+    nodes = graph_of(spark, d, "sp_q1").nodes
+    # Ranks are found among the distinct degrees, of which m edges allow no more than the root of 2m, and joined back.
+    order = Window.orderBy(F.desc("deg"))
+    above = F.coalesce(F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    ranks = nodes.groupBy("deg").agg(N().alias("n")).select(F.col("deg").alias("_deg"), (above + 1).cast("int").alias("rk"), F.row_number().over(order).alias("dr"))
+    return nodes.join(ranks, F.col("deg") == F.col("_deg")).select("id", "rk", "dr")
+
+
 _deg = "SELECT s AS id, count(*) AS deg FROM arcs GROUP BY s"
 register(
     "win_rank_degrees",
-    lambda spark, d: graph_of(spark, d, "sp_q1").nodes.select("id", F.rank().over(Window.orderBy(F.desc("deg"))).alias("rk"), F.dense_rank().over(Window.orderBy(F.desc("deg"))).alias("dr")),
+    _rank_degrees,
     f"WITH {sql.graph('sp_q1')}, dg AS ({_deg}) SELECT id, rank() OVER (ORDER BY deg DESC)::INT AS rk, dense_rank() OVER (ORDER BY deg DESC)::INT AS dr FROM dg",
 )
 register(

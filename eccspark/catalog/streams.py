@@ -34,4 +34,15 @@ register(
 )
 register("stream_dedup_edges", lambda spark, d: jobs.drain(jobs.distinct_edges(jobs.source(spark, d, "events"))), "SELECT DISTINCT user_id AS src, date_trunc('hour', ts)::TIMESTAMP AS dst FROM events")
 register("stream_degrees", lambda spark, d: jobs.drain(jobs.degree_updates(jobs.source(spark, d, "events")), "update"), "SELECT user_id, count(DISTINCT date_trunc('hour', ts)) AS degree FROM events GROUP BY user_id")
+register(
+    "stream_static_join",
+    lambda spark, d: jobs.drain(jobs.with_table(jobs.source(spark, d, "events").select("event_id", "user_id"), spark.read.parquet(f"{d}/customer.parquet").select("c_custkey", "c_mktsegment"), "user_id", "c_custkey").select("event_id", "c_mktsegment")),
+    "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey",
+)
+register(
+    "stream_stream_join",
+    lambda spark, d: jobs.drain(jobs.followed(jobs.source(spark, d, "events"), "purchase", "error")),
+    """SELECT a.user_id, a.event_id AS "first", b.event_id AS "then" FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTE
+    WHERE a.event_type = 'purchase' AND b.event_type = 'error'""",
+)
 register("stream_set_cover", lambda spark, d: jobs.stream_set_cover(jobs.source(spark, d, "lineitem"), "l_partkey", "l_suppkey", 5))

@@ -60,7 +60,8 @@ def build(labelled: DataFrame) -> Graph:
 
 def _of(ids: DataFrame, edges: DataFrame) -> Graph:
     edges = cut(edges)
-    arcs = cut(edges.union(edges.select(F.col("dst"), F.col("src"))).toDF("src", "dst").repartition("src"))
+    # Arcs stay where their edges are, dealt by both ends: a hub's arcs lie in many files, so a join on a hub can be split among tasks.
+    arcs = cut(edges.union(edges.select(F.col("dst"), F.col("src"))).toDF("src", "dst"))
     degrees = arcs.groupBy(F.col("src").alias("_id")).agg(F.count(F.lit(1)).alias("deg"))
     nodes = cut(ids.join(degrees, F.col("id") == F.col("_id")).select("id", "label", "deg"))
     return Graph(nodes, edges, arcs, nodes.count(), edges.count())

@@ -2,16 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.runtime import shared_dir
+
 
 def _shared(spark: SparkSession) -> str:
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return f"{named or tempfile.gettempdir()}/eccspark-stream-{uuid.uuid4().hex}"
+    return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def source(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -58,9 +58,23 @@ def sessions(events: DataFrame, gap: str = "2 hours", late: str = "1 hour") -> D
 
 
 def distinct_edges(events: DataFrame, late: str = "1 hour") -> DataFrame:
-    """src, dst: user - hour edges, each once."""
-    hour = F.date_trunc("hour", "ts")
-    return events.select(F.col("user_id").alias("src"), hour.cast("timestamp_ntz").alias("dst")).dropDuplicates(["src", "dst"])
+    """src, dst: user - hour edges, each once; the state of hours that are over by more than ``late`` is dropped."""
+    rows = events.select(F.col("user_id").alias("src"), F.date_trunc("hour", "ts").alias("dst")).withWatermark("dst", late)
+    return rows.dropDuplicates(["src", "dst"]).select("src", F.col("dst").cast("timestamp_ntz").alias("dst"))
+
+
+def with_table(events: DataFrame, known: DataFrame, key: str, of: str) -> DataFrame:
+    """Arriving rows with the row of a table at rest that has their key; keeps no state."""
+    return events.join(known, F.col(key) == F.col(of))
+
+
+def followed(events: DataFrame, first: str, then: str, within: str = "30 minutes", late: str = "1 hour") -> DataFrame:
+    """user_id, first, then: ids of a user's events of two types, the second no more than ``within`` after the first.  Rows wait
+    on each side until the watermarks tell that no partner can come."""
+    side = lambda kind, at, of, name: events.where(F.col("event_type") == kind).select(F.col("user_id").alias(of), F.col("ts").alias(at), F.col("event_id").alias(name)).withWatermark(at, late)
+    one, two = side(first, "_at", "user_id", "first"), side(then, "_then", "_of", "then")
+    near = (F.col("_then") >= F.col("_at")) & (F.col("_then") <= F.col("_at") + F.expr(f"interval {within}"))
+    return one.join(two, (F.col("user_id") == F.col("_of")) & near).select("user_id", "first", "then")
 
 
 def degree_updates(events: DataFrame) -> DataFrame:
@@ -97,8 +111,6 @@ def stream_set_cover(sets: DataFrame, elem: str, of: str, threshold: int) -> Dat
             taken.append((best["set_id"], best["gain"]))
             covered[0] = covered[0].union(left.where(F.col("set_id") == best["set_id"]).select("elem")).distinct().checkpoint()
 
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(at)
     q = sets.writeStream.foreachBatch(fold).option("checkpointLocation", f"{at}/check").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.createDataFrame(taken, "set_id long, gain long")

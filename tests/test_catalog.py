@@ -65,3 +65,17 @@ def test_bounds_of_two_components(spark):
     g = graph.build(spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "d"), ("x", "y")], "src_label string, dst_label string"))
     found, searches = exact.exact_bounds(g, batch=2)
     assert [r["e"] for r in found.orderBy("id").collect()] == [3, 2, 2, 3, 1, 1] and searches <= 6
+
+
+def test_streams_equal_their_batch_form(spark):
+    import duckdb
+
+    d = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    for t in ("events", "customer"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{d}/{t}.parquet'")
+    for name in ("stream_static_join", "stream_stream_join", "stream_dedup_edges"):
+        got = catalog.QUERIES[name](spark, d)
+        want = con.sql(catalog.ORACLE_SQL[name])
+        assert sorted(got.columns) == sorted(want.columns)
+        assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(want.fetchall()), name

@@ -150,3 +150,17 @@ def test_greedy_ways_agree(rand, spark):
     assert [(r["set_id"], r["gain"]) for r in picks] == [(10, 3), (12, 2)]
     some = {r["set_id"] for r in cover.parallel_set_cover(inc, "e", "s").collect()}
     assert {e for e, s in [(1, 10), (2, 10), (3, 10), (3, 11), (4, 11), (4, 12), (5, 12)] if s in some} == {1, 2, 3, 4, 5}
+
+
+def test_arcs_of_a_hub_lie_in_many_partitions(spark):
+    from pyspark.sql import functions as F
+
+    name = "spark.sql.adaptive.coalescePartitions.enabled"
+    spark.conf.set(name, "false")
+    try:
+        g = graph.build(spark.createDataFrame([("hub", f"leaf{i}") for i in range(300)], "src_label string, dst_label string"))
+    finally:
+        spark.conf.unset(name)
+    hub = g.nodes.where("label = 'hub'").first()
+    parts = g.arcs.where(F.col("src") == hub["id"]).groupBy(F.spark_partition_id()).count().collect()
+    assert hub["deg"] == 300 and sum(r["count"] for r in parts) == 300 and max(r["count"] for r in parts) < 200
