@@ -247,7 +247,7 @@ FIELDS = [("n_words", T.LongType()), ("n_base", T.LongType()), ("first_word", T.
 
 
 def _scan(batches):
-    cache = worker_cache()
+    cache = worker_cache("license_scan")
     if "licenses" not in cache:
         cache["licenses"] = Scanner()
     scan = cache["licenses"].scan

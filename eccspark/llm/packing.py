@@ -31,7 +31,7 @@ def _encoder(path: str):
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    cache = worker_cache()
+    cache = worker_cache("packing")
     if ("tokenizer", path) not in cache:
         from tokenizers import Tokenizer
 
@@ -145,7 +145,7 @@ def _tokenize(path: str, end: int):
         from pyspark import TaskContext
 
         part, before = TaskContext.get().partitionId(), 0
-        cache = worker_cache()
+        cache = worker_cache("packing")
         if ("words", path) not in cache:
             cache["words", path] = WordEncoder(path)
         encode, last = cache["words", path].ids, int(end).to_bytes(4, "little")
