@@ -78,6 +78,16 @@ def test_exact_and_bounds(rand):
         assert r["lower"] <= truth[r["id"]] <= r["upper"]
 
 
+def test_exact_in_tasks(spark, rand, monkeypatch):
+    g, d = rand
+    parts = graph.build(spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "d"), ("x", "y")] + [(f"p{i:03}", f"p{i + 1:03}") for i in range(150)], "src_label string, dst_label string"))
+    joins = as_dict(exact.exact_all_bfs(parts, task_work=12), "id", "e")  # the path of 151 nodes by joins
+    monkeypatch.setattr(exact, "bfs_bits", None)  # components that fit a task need no search by joins
+    assert as_dict(exact.exact_all_bfs(g), "id", "e") == {v: max(x.values()) for v, x in d.items()}
+    path = [max(i, 150 - i) for i in range(151)]
+    assert joins == as_dict(exact.exact_all_bfs(parts), "id", "e") == dict(enumerate([3, 2, 2, 3, *path, 1, 1]))
+
+
 def test_estimators(rand):
     g, d = rand
     truth = {v: max(x.values()) for v, x in d.items()}
