@@ -5,7 +5,7 @@ from collections import deque
 
 import pytest
 
-from eccspark.operators import bfs, cover, estimators, exact, graph, sample
+from eccspark.operators import bfs, certify, cover, estimators, exact, graph, sample
 from eccspark.sources import synth
 
 
@@ -174,3 +174,27 @@ def test_arcs_of_a_hub_lie_in_many_partitions(spark):
     hub = g.nodes.where("label = 'hub'").first()
     parts = g.arcs.where(F.col("src") == hub["id"]).groupBy(F.spark_partition_id()).count().collect()
     assert hub["deg"] == 300 and sum(r["count"] for r in parts) == 300 and max(r["count"] for r in parts) < 200
+
+
+def test_bounds_and_covers_within_tasks_equal_those_by_joins(spark, monkeypatch):
+    rng = random.Random(8)
+    pairs = [(f"{c}{rng.randrange(n):02}", f"{c}{rng.randrange(n):02}") for c, n in (("a", 12), ("b", 9)) for _ in range(2 * n)] + [("x", "y")]
+    g = graph.build(spark.createDataFrame(pairs, "src_label string, dst_label string"))
+    truth = sorted(map(tuple, exact.exact_all_bfs(g).select("id", "e").collect()))
+    monkeypatch.setattr(exact, "TASK_ROUNDS", 1)
+    for arcs in (10**6, 30):
+        found, searches = exact.exact_bounds(g, batch=4, task_arcs=arcs)
+        assert sorted(map(tuple, found.select("id", "e").collect())) == truth and searches <= g.n
+    ends = [sorted(map(tuple, exact.hitting_bounds(g, task_arcs=a).collect())) for a in (10**6, 30)]
+    assert ends[0] == ends[1] and len(ends[0]) > 0
+    want = sorted(map(tuple, cover.greedy_set_cover(certify.realised_pairs(g, 0.5), "elem", "set_id").collect()))
+    for words in (10**6, 10):
+        assert sorted(map(tuple, certify.eccentric_cover_greedy(g, 0.5, task_words=words).collect())) == want
+
+
+def test_bounds_within_tasks_run_no_join_a_level(spark, monkeypatch):
+    g = graph.build(spark.createDataFrame([(f"n{i}", f"n{i + 1}") for i in range(6)], "src_label string, dst_label string"))
+    monkeypatch.setattr(exact, "bfs_bits", None)
+    monkeypatch.setattr(certify, "bfs_bits", None)
+    assert sorted(r["e"] for r in exact.exact_bounds(g)[0].collect()) == sorted(max(i, 6 - i) for i in range(7))
+    assert certify.eccentric_cover_greedy(g).count() == 2
