@@ -150,6 +150,20 @@ def test_components_and_tiny(spark):
     assert empty.n == 0 and exact.exact_all_bfs(empty).count() == 0
 
 
+def test_components_of_a_long_path_keep_small_estimates(spark):
+    """A planner's estimate that grows with every round fills the driver."""
+    order = list(range(400))
+    random.Random(3).shuffle(order)
+    edges = [(f"v{a:03d}", f"v{b:03d}") for a, b in zip(order[:300], order[1:300])] + [(f"v{a:03d}", f"v{b:03d}") for a, b in zip(order[300:], order[301:])]
+    g = graph.build(spark.createDataFrame(edges, "src_label string, dst_label string"))
+    comp = graph.components(g)
+    assert int(str(comp._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 40
+    parts = [order[:300], order[300:]]
+    assert {r["id"]: r["comp"] for r in comp.collect()} == {i: min(p) for p in parts for i in p}
+    empty = graph.build(spark.createDataFrame([], "src_label string, dst_label string"))
+    assert graph.components(empty).collect() == []
+
+
 def test_greedy_ways_agree(rand, spark):
     g, _ = rand
     sigs = cover.signatures(estimators.sampled_ecc(g, 30).reaches[0])
