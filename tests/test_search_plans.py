@@ -7,7 +7,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from eccspark.operators import exact, graph
+from eccspark.operators import bfs, exact, graph
 
 
 def brute(adj):
@@ -75,3 +75,18 @@ def test_components_in_one_task_equal_those_in_rounds(spark):
     g = graph.build(spark.createDataFrame(edges, "src_label string, dst_label string"))
     one, rounds = (sorted(map(tuple, graph.components(g, n).collect())) for n in (1000, 0))
     assert one == rounds and len(one) == g.n and len({c for _, c in one}) == 3
+
+
+def test_searches_in_tasks_equal_those_by_joins(spark, monkeypatch):
+    rng = random.Random(9)
+    edges = [(f"{c}{a:02}", f"{c}{b:02}") for c in "abc" for a, b in grown(rng, 50, 9, 9)]
+    g = graph.build(spark.createDataFrame(edges, "src_label string, dst_label string"))
+    sources = [*range(0, 100, 1), 7, 7]  # two words, a source three times, none in the last component
+    step, steps = bfs._step, []
+    monkeypatch.setattr(bfs, "_step", lambda *a: steps.append(1) or step(*a))
+    inside = bfs.bfs_bits(g, sources)
+    assert not steps
+    monkeypatch.setattr(bfs, "TASK_ARCS", 0)
+    joins = bfs.bfs_bits(g, sources)
+    assert steps and inside.levels == joins.levels and inside.words == joins.words == 2
+    assert sorted(map(tuple, inside.rows.collect())) == sorted(map(tuple, joins.rows.collect()))
